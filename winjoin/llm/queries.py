@@ -31,6 +31,12 @@ def op8_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scan_licenses(_read(spark, sf_dir, "documents")).drop("spans")
 
 
+def op9_superminhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .superminhash import near_duplicates
+
+    return near_duplicates(_read(spark, sf_dir, "documents"))
+
+
 _ALNUM_WORDS = "regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+')"
 
 OP5_SQL = f"""
@@ -74,5 +80,17 @@ SELECT doc_id, size, source_size, target, cast(taken AS bigint) AS taken, cast(c
 FROM z
 """
 
-QUERIES = {"op5_decontaminate": op5_decontaminate, "op7_curriculum_mix": op7_curriculum_mix, "op8_license_scan": op8_license_scan}
-ORACLES = {"op5_decontaminate": OP5_SQL, "op7_curriculum_mix": OP7_SQL}
+OP9_SQL = """
+WITH RECURSIVE d AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\\x20\\x09-\\x0D]+') AS w FROM documents),
+s AS MATERIALIZED (SELECT DISTINCT doc_id, array_to_string(w[i:i + 2], ' ') AS g FROM (SELECT doc_id, w, unnest(generate_series(1, greatest(1, len(w) - 2))) AS i FROM d WHERE len(w) > 0)),
+n AS MATERIALIZED (SELECT doc_id, count(*) AS n FROM s GROUP BY doc_id),
+p AS MATERIALIZED (SELECT a.doc_id AS a, b.doc_id AS b, count(*) AS shared FROM s a JOIN s b ON a.g = b.g AND a.doc_id <> b.doc_id GROUP BY 1, 2),
+l AS MATERIALIZED (SELECT a, b FROM p JOIN n x ON x.doc_id = a JOIN n y ON y.doc_id = b WHERE 100 * shared >= 85 * (x.n + y.n - shared)),
+r AS (SELECT doc_id AS a, doc_id AS b FROM documents UNION SELECT r.a, l.b FROM r JOIN l ON l.a = r.b),
+c AS (SELECT a AS doc_id, min(b) AS component_id FROM r GROUP BY a)
+SELECT d.doc_id, cast(coalesce(n.n, 0) AS bigint) AS n_shingles, c.component_id, d.doc_id = c.component_id AS kept
+FROM d LEFT JOIN n USING (doc_id) JOIN c USING (doc_id)
+"""
+
+QUERIES = {"op5_decontaminate": op5_decontaminate, "op7_curriculum_mix": op7_curriculum_mix, "op8_license_scan": op8_license_scan, "op9_superminhash": op9_superminhash}
+ORACLES = {"op5_decontaminate": OP5_SQL, "op7_curriculum_mix": OP7_SQL, "op9_superminhash": OP9_SQL}
