@@ -10,10 +10,9 @@ Plan: (1) one pass over the texts gives set size, a digest of the set, the signa
 (2) Documents with equal sets form a class, whose smallest id stands for it: copies are never paired.
 (3) In every band bucket each member is paired with the bucket's smallest id, so a bucket of n members
 gives n pairs. (4) Pairs whose signatures can't belong to linked sets go; the others are confirmed on
-the full sets. (5) Confirmed links give components. Buckets that hold several components afterwards are
-paired across components only and confirmed the same way, so no link between different sets in one
-bucket is lost; a group of near copies is one component by then and yields no further pairs. Before
-that, documents whose items under other components are too few for any link leave the buckets.
+the full sets. (5) Confirmed links give components. Members of buckets that hold several components
+afterwards are paired across components by an exact rare-item prefix join and confirmed the same way,
+so no link between different sets in one bucket is lost; a group of near copies is one component by then.
 With `rows` registers a band and `bands` bands, a pair at similarity s escapes with probability
 (1 - s**rows)**bands: 4e-7 at 0.85 for the defaults.
 
@@ -26,7 +25,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import runtime
@@ -183,22 +182,28 @@ def _confirmed(pairs: DataFrame, reps: DataFrame, sets: DataFrame, percent: int,
     return runtime.materialise(p.where(100 * both >= percent * (F.size("xa") + F.size("xb") - both)).select("a", "b"), "links")
 
 
-def _prune(rest: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Drop nodes that no node of another component in the open buckets can be linked with; written out.
+def _across(rest: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Pairs (a, b) of different components that may still be linked, by an exact rare-item prefix join.
 
-    A link needs an intersection of at least percent of the node's own set, and it can only hold items
-    that also occur under another label. Edited copies of one text mostly fail here by their own edits,
-    which keeps a family of them from being paired with each other."""
+    Items are put in one order: first those under a single label, then by rising frequency. If the first
+    item that two sets share stands at places i and j, they share at most min(na - i, nb - j) items, so
+    only rare items near the front of both sets are joined. Edited copies of one text have their own edits
+    there and are not paired with each other."""
     nodes = rest.select("node", "label", "n").distinct()
     items = runtime.materialise(sets.join(nodes, "node").select("node", "label", "n", F.explode("items").alias("item")), "items")
-    common = items.groupBy("item").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi").select("item")
-    able = items.join(common, "item").groupBy("node", "n").agg(F.count(F.lit(1)).alias("common")).where(100 * F.col("common") >= percent * F.col("n")).select("node")
-    left = rest.join(able, "node", "left_semi")
-    still = left.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi").select("key")
-    return runtime.materialise(left.join(still, "key", "left_semi"), "rest")
+    common = items.groupBy("item").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.count(F.lit(1)).alias("df")).where("lo <> hi").select("item", "df")
+    own = Window.partitionBy("node")
+    place = F.col("n") - F.count(F.lit(1)).over(own) + F.row_number().over(own.orderBy("df", "item")) - 1
+    front = items.join(common, "item").withColumn("place", place).where(100 * (F.col("n") - F.col("place")) >= percent * F.col("n"))
+    front = runtime.materialise(front.select("item", "node", "label", "n", "place"), "front")
+    x, y = (front.select("item", F.col("node").alias(v), F.col("label").alias(f"l{v}"), F.col("n").alias(f"n{v}"), F.col("place").alias(f"p{v}")) for v in "ab")
+    most = F.least(F.col("na") - F.col("pa"), F.col("nb") - F.col("pb"))
+    can = (100 + percent) * most >= percent * (F.col("na") + F.col("nb"))
+    sized = 100 * F.least("na", "nb") >= percent * F.greatest("na", "nb")
+    return x.join(y, "item").where((F.col("a") < F.col("b")) & (F.col("la") != F.col("lb")) & sized & can).select("a", "b").distinct()
 
 
-def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = 3, percent: int = 85, rows: int = ROWS, bands: int = BANDS, m: int = REGISTERS, prune_rounds: int = 2) -> DataFrame:
+def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = 3, percent: int = 85, rows: int = ROWS, bands: int = BANDS, m: int = REGISTERS) -> DataFrame:
     """doc_id, n_shingles, component_id (smallest id reachable over links), kept. percent: least similarity to link."""
     feats = runtime.materialise(features(docs, id_col, text_col, k, rows, bands, m), "features")
     classes = feats.where("n > 0 and doc_id is not null").groupBy("n", "d0", "d1").agg(F.min("doc_id").alias("node"))
@@ -219,11 +224,8 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     marked = members.join(comps, "node", "left").select("key", "node", F.coalesce("label", "node").alias("label"))
     open_keys = marked.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi").select("key")
     rest = runtime.materialise(marked.join(open_keys, "key", "left_semi").join(info.select("node", "n"), "node"), "rest")
-    for _ in range(prune_rounds):
-        rest = _prune(rest, sets, percent)
-    x, y = (rest.select("key", F.col("node").alias(v), F.col("label").alias(f"l{v}"), F.col("n").alias(f"n{v}")) for v in "ab")
-    sized = 100 * F.least("na", "nb") >= percent * F.greatest("na", "nb")
-    across = x.join(y, "key").where((F.col("a") < F.col("b")) & (F.col("la") != F.col("lb")) & sized).select("a", "b").distinct().join(star.select(F.col("b").alias("a"), F.col("a").alias("b")), ["a", "b"], "left_anti")
+    tried = star.select(F.col("b").alias("a"), F.col("a").alias("b"))
+    across = _across(rest, sets, percent).join(tried, ["a", "b"], "left_anti")
     more = _confirmed(across, info, sets, percent, m)
     if more.limit(1).count():
         comps = connected_components(links.union(more))
