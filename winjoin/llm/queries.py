@@ -31,6 +31,24 @@ def op8_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scan_licenses(_read(spark, sf_dir, "documents")).drop("spans")
 
 
+def op2_attention_mil(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .quality_mil import accepted, fit_quality, score_quality
+    from .runtime import in_fold
+
+    docs = _read(spark, sf_dir, "documents")
+    model = fit_quality(docs, _read(spark, sf_dir, "labels"))
+    scored = score_quality(docs.select("doc_id", F.col("text").cast("binary").alias("text")), model)
+    return scored.select("doc_id", in_fold("doc_id", 5, 0).alias("held_out"), "score", accepted(F.col("score")).alias("predicted"))
+
+
+def op3_kneser_ney_langid(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .language_id import fit_language_models, identify_language
+    from .runtime import in_fold
+
+    docs = _read(spark, sf_dir, "documents")
+    return identify_language(docs, fit_language_models(docs)).withColumn("held_out", in_fold("doc_id", 5, 0))
+
+
 def op9_superminhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .superminhash import near_duplicates
 
@@ -92,5 +110,5 @@ SELECT d.doc_id, cast(coalesce(n.n, 0) AS bigint) AS n_shingles, c.component_id,
 FROM d LEFT JOIN n USING (doc_id) JOIN c USING (doc_id)
 """
 
-QUERIES = {"op5_decontaminate": op5_decontaminate, "op7_curriculum_mix": op7_curriculum_mix, "op8_license_scan": op8_license_scan, "op9_superminhash": op9_superminhash}
+QUERIES = {"op2_attention_mil": op2_attention_mil, "op3_kneser_ney_langid": op3_kneser_ney_langid, "op5_decontaminate": op5_decontaminate, "op7_curriculum_mix": op7_curriculum_mix, "op8_license_scan": op8_license_scan, "op9_superminhash": op9_superminhash}
 ORACLES = {"op5_decontaminate": OP5_SQL, "op7_curriculum_mix": OP7_SQL, "op9_superminhash": OP9_SQL}
