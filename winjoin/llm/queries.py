@@ -49,6 +49,12 @@ def op3_kneser_ney_langid(spark: SparkSession, sf_dir: str) -> DataFrame:
     return identify_language(docs, fit_language_models(docs)).withColumn("held_out", in_fold("doc_id", 5, 0))
 
 
+def op4_ivfpq(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .ivfpq import search
+
+    return search(_read(spark, sf_dir, "embeddings"), F.col("vec_id") % 20 == 0)
+
+
 def op6_max_subsequence(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .html_extract import extract_main_text
 
@@ -123,5 +129,5 @@ SELECT d.doc_id, cast(coalesce(n.n, 0) AS bigint) AS n_shingles, c.component_id,
 FROM d LEFT JOIN n USING (doc_id) JOIN c USING (doc_id)
 """
 
-QUERIES = {"op2_attention_mil": op2_attention_mil, "op3_kneser_ney_langid": op3_kneser_ney_langid, "op5_decontaminate": op5_decontaminate, "op7_curriculum_mix": op7_curriculum_mix, "op8_license_scan": op8_license_scan, "op9_superminhash": op9_superminhash, "op6_max_subsequence": op6_max_subsequence, "op10_brown_classes": op10_brown_classes}
+QUERIES = {"op2_attention_mil": op2_attention_mil, "op3_kneser_ney_langid": op3_kneser_ney_langid, "op4_ivfpq": op4_ivfpq, "op5_decontaminate": op5_decontaminate, "op7_curriculum_mix": op7_curriculum_mix, "op8_license_scan": op8_license_scan, "op9_superminhash": op9_superminhash, "op6_max_subsequence": op6_max_subsequence, "op10_brown_classes": op10_brown_classes}
 ORACLES = {"op5_decontaminate": OP5_SQL, "op7_curriculum_mix": OP7_SQL, "op9_superminhash": OP9_SQL}
