@@ -73,7 +73,10 @@ class Codec:
 
 
 def probes_needed(x: np.ndarray, codec: Codec, k: int, target: float, queries: int = 200) -> int:
-    """The fewest lists to probe so that the share `target` of true neighbours in x lies in them."""
+    """The fewest lists to probe so that the share `target` of true neighbours in x lies in them.
+
+    Copies count once, so a large group of them doesn't speak for the other vectors."""
+    x = np.unique(x, axis=0)
     q = np.unique(np.linspace(0, len(x) - 1, min(queries, len(x))).astype(int))
     score = x[q] @ x.T
     score[np.arange(len(q)), q] = -np.inf
