@@ -6,7 +6,8 @@ measured on the sample: the fewest that hold `target` of its true neighbours (on
 that is most of the lists; on clustered data a few). A
 list is cut into blocks of about `block_rows` vectors and its queries into blocks too, so a list that
 holds a third of all vectors is spread like any other. In a pair of blocks asymmetric distance tables
-rank the vectors for each query, the `depth` best are scored on the original vectors in double precision,
+rank the vectors for each query; the `depth` best, and all that the tables' error can't tell from the k
+best (a list of nearly equal vectors), are scored on the original vectors in double precision,
 and a query's best of all blocks are its neighbours. The query set is stated by the caller; its blocks
 meet only the lists that they probe.
 
@@ -62,10 +63,14 @@ class Codec:
         self.cuts = np.linspace(0, dim, min(parts, dim) + 1).astype(int)
         self.books = [kmeans(residual[:8192, a:b], codes, 6) for a, b in zip(self.cuts, self.cuts[1:], strict=False)]
 
-    def encode(self, x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    def encode(self, x: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """List, codes and length of what the codes leave out."""
         own = nearest(x, self.centroids)
         residual = x - self.centroids[own]
-        return own, np.stack([nearest(residual[:, a:b], book) for a, b, book in zip(self.cuts, self.cuts[1:], self.books, strict=False)], axis=1).astype(np.uint8)
+        codes = np.stack([nearest(residual[:, a:b], book) for a, b, book in zip(self.cuts, self.cuts[1:], self.books, strict=False)], axis=1)
+        for part, (a, b, book) in enumerate(zip(self.cuts, self.cuts[1:], self.books, strict=False)):
+            residual[:, a:b] -= book[codes[:, part]]
+        return own, codes.astype(np.uint8), np.sqrt((residual**2).sum(axis=1))
 
     def tables(self, q: np.ndarray) -> list[np.ndarray]:
         """Inner products of a query's parts with every code."""
@@ -131,19 +136,19 @@ def search(vectors: DataFrame, is_query: Column, k: int = 20, id_col: str = "vec
             x = _matrix(b.column("v"), dim)
             if not len(x):
                 continue
-            own, codes = codec.value.encode(x)
+            own, codes, lost = codec.value.encode(x)
             near = np.argpartition(-(x @ codec.value.centroids.T), probes - 1, axis=1)[:, :probes].astype(np.int32)
             yield pa.RecordBatch.from_arrays(
-                [b.column("vec_id"), b.column("v"), b.column("query"), pa.array(own.astype(np.int32)), pa.array([c.tobytes() for c in codes], pa.binary()), pa.array(near.tolist(), pa.list_(pa.int32()))],
-                names=["vec_id", "v", "query", "list", "code", "near"],
+                [b.column("vec_id"), b.column("v"), b.column("query"), pa.array(own.astype(np.int32)), pa.array([c.tobytes() for c in codes], pa.binary()), pa.array(lost), pa.array(near.tolist(), pa.list_(pa.int32()))],
+                names=["vec_id", "v", "query", "list", "code", "lost", "near"],
             )
 
-    index = runtime.materialise(rows.mapInArrow(assign, "vec_id long, v array<double>, query boolean, list int, code binary, near array<int>"), "index")
+    index = runtime.materialise(rows.mapInArrow(assign, "vec_id long, v array<double>, query boolean, list int, code binary, lost double, near array<int>"), "index")
     queries = index.where("query").select(F.col("vec_id").alias("query_id"), F.col("v").alias("q"), F.explode("near").alias("list"))
     sizes = index.groupBy("list").agg(F.ceil(F.count(F.lit(1)) / block_rows).cast("int").alias("blocks"))
     asked = queries.groupBy("list").agg(F.ceil(F.count(F.lit(1)) / block_rows).cast("int").alias("q_blocks"))
     plan = F.broadcast(runtime.materialise(sizes.join(asked, "list"), "plan"))  # at most one row a list
-    left = index.join(plan, "list").select("list", F.pmod(F.xxhash64("vec_id"), F.col("blocks")).alias("block"), F.explode(F.sequence(F.lit(0), F.col("q_blocks") - 1)).alias("q_block"), "vec_id", "v", "code")
+    left = index.join(plan, "list").select("list", F.pmod(F.xxhash64("vec_id"), F.col("blocks")).alias("block"), F.explode(F.sequence(F.lit(0), F.col("q_blocks") - 1)).alias("q_block"), "vec_id", "v", "code", "lost")
     right = queries.join(plan, "list").select("list", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("block"), F.pmod(F.xxhash64("query_id"), F.col("q_blocks")).alias("q_block"), "query_id", "q")
     left, right = (x.withColumn("block", F.col("block").cast("int")).withColumn("q_block", F.col("q_block").cast("int")) for x in (left, right))
 
@@ -153,13 +158,16 @@ def search(vectors: DataFrame, is_query: Column, k: int = 20, id_col: str = "vec
             ids = mine.column("vec_id").to_numpy()
             order = np.argsort(ids, kind="stable")
             ids, x = ids[order], _matrix(mine.column("v"), dim)[order]
+            lost = mine.column("lost").to_numpy()[order]
             codes = np.frombuffer(b"".join(mine.column("code").to_pylist()), np.uint8).reshape(len(ids), -1)[order].astype(np.int64)
             for name, q in zip(theirs.column("query_id").to_numpy(), _matrix(theirs.column("q"), dim), strict=True):
                 rough = np.zeros(len(ids))
                 for part, table in enumerate(codec.value.tables(q)):
                     rough += table[codes[:, part]]
                 rough[ids == name] = -np.inf
-                best = _highest(rough, depth)
+                slack = lost * np.sqrt((q * q).sum() / dim)  # one standard deviation of the table's error
+                edge = np.partition(rough - slack, max(0, len(ids) - k))[max(0, len(ids) - k)]
+                best = np.union1d(_highest(rough, depth), np.flatnonzero(rough + slack >= edge))
                 best = best[rough[best] > -np.inf]
                 score = (x[best] * q).sum(axis=1)
                 top = np.argsort(-score, kind="stable")[:k]
