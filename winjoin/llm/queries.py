@@ -31,6 +31,12 @@ def op8_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scan_licenses(_read(spark, sf_dir, "documents")).drop("spans")
 
 
+def op1_collinear_chains(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .substring_dedup import find_repeats
+
+    return find_repeats(_read(spark, sf_dir, "documents"))
+
+
 def op2_attention_mil(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .quality_mil import accepted, fit_quality, score_quality
     from .runtime import in_fold
@@ -129,5 +135,5 @@ SELECT d.doc_id, cast(coalesce(n.n, 0) AS bigint) AS n_shingles, c.component_id,
 FROM d LEFT JOIN n USING (doc_id) JOIN c USING (doc_id)
 """
 
-QUERIES = {"op2_attention_mil": op2_attention_mil, "op3_kneser_ney_langid": op3_kneser_ney_langid, "op4_ivfpq": op4_ivfpq, "op5_decontaminate": op5_decontaminate, "op7_curriculum_mix": op7_curriculum_mix, "op8_license_scan": op8_license_scan, "op9_superminhash": op9_superminhash, "op6_max_subsequence": op6_max_subsequence, "op10_brown_classes": op10_brown_classes}
+QUERIES = {"op1_collinear_chains": op1_collinear_chains, "op2_attention_mil": op2_attention_mil, "op3_kneser_ney_langid": op3_kneser_ney_langid, "op4_ivfpq": op4_ivfpq, "op5_decontaminate": op5_decontaminate, "op7_curriculum_mix": op7_curriculum_mix, "op8_license_scan": op8_license_scan, "op9_superminhash": op9_superminhash, "op6_max_subsequence": op6_max_subsequence, "op10_brown_classes": op10_brown_classes}
 ORACLES = {"op5_decontaminate": OP5_SQL, "op7_curriculum_mix": OP7_SQL, "op9_superminhash": OP9_SQL}
