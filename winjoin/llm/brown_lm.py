@@ -196,6 +196,7 @@ def _pair_counts(texts: DataFrame, clustered: np.ndarray, number: np.ndarray) ->
 def score_texts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", held_out: tuple[int, int] = (7, 2), clustered: int = CLUSTERED, classes: int = CLASSES, head: int = HEAD) -> DataFrame:
     """Train outside the held-out fold, score every text: tokens, known tokens, base and model log10 probability."""
     spark = docs.sparkSession
+    runtime.bound_batches(spark)
     train = docs.where(~runtime.in_fold(id_col, *held_out)).select(F.col(text_col).cast("binary").alias("text"))
     counts = runtime.materialise(word_counts(train), "counts")
     facts = counts.groupBy("shape").agg(F.count(F.lit(1)).alias("types"), F.sum("c").alias("tokens")).collect()

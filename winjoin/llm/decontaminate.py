@@ -208,6 +208,7 @@ def _pass(df: DataFrame, text_col: str, block, first: bool) -> DataFrame:
 
 def find_contamination(docs: DataFrame, benchmark: DataFrame, text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", window: int = 13, block_words: int = BLOCK_WORDS) -> DataFrame:
     """docs with n_words, hit spans (word positions) and items whose windows occur, as extra columns."""
+    runtime.bound_batches(docs.sparkSession)
     sc = docs.sparkSession.sparkContext
     rows = benchmark.select(F.col(item_col).cast("string").alias("item"), F.col(item_text_col).cast("binary").alias("text"))
     out, items, size, first = docs, [], 0, True

@@ -168,6 +168,7 @@ class KneserNey:
 
 def fit_language_models(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", held_out: tuple[int, int] = (5, 0), order: int = ORDER, per_language: int = PER_LANGUAGE) -> KneserNey | None:
     """Counts on executors over a bounded sample; the driver gets the n-gram counts of that sample only."""
+    runtime.bound_batches(docs.sparkSession)
     known = docs.where(F.col(lang_col).isNotNull() & F.col(text_col).isNotNull() & ~runtime.in_fold(id_col, *held_out))
     known = known.select(F.col(id_col).cast("string").alias("id"), F.col(lang_col).cast("string").alias("lang"))
     rank = F.row_number().over(Window.partitionBy("lang").orderBy(F.xxhash64("id"), "id"))

@@ -21,6 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from . import runtime
 from . import textvec as tv
 
 # Base phrases and their labels
@@ -71,6 +72,7 @@ def _phrase_places(w: tv.Words, phrases: dict[str, str]) -> tuple[np.ndarray, np
 def scan_licenses(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", templates: dict[tuple[str, str], str] = TEMPLATES, phrases: dict[str, str] = BASE_PHRASES, k: int = 3, slack: int = 3, coverage: float = 0.75) -> DataFrame:
     """One row a document: words, base places, base labels, all labels, verified spans, score."""
     spark = docs.sparkSession
+    runtime.bound_batches(spark)
     names = sorted(templates)
     hashes = tv.hash_words([templates[n].encode() for n in names], tv.ALNUM)
     if sum(map(len, hashes)) > MAX_TEMPLATE_WORDS:

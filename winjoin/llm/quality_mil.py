@@ -153,6 +153,7 @@ def fit_quality(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text
 
 def score_quality(docs: DataFrame, model: AttentionMil, text_col: str = "text", score_col: str = "score") -> DataFrame:
     """docs with the score as one more column."""
+    runtime.bound_batches(docs.sparkSession)
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches):

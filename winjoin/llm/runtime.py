@@ -35,6 +35,13 @@ def materialise(df: DataFrame, name: str = "table") -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def bound_batches(spark: SparkSession, rows: int = 500) -> None:
+    """Lower the rows of an Arrow batch (a run-time setting) for tables of long texts; a smaller value stays."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(spark.conf.get(key)) <= rows:
+        spark.conf.set(key, str(rows))
+
+
 def small_enough(df: DataFrame, rows: int = BROADCAST_ROWS) -> bool:
     """Whether a materialised narrow table has so few rows that a broadcast is safe."""
     return df.count() <= rows

@@ -205,6 +205,7 @@ def _across(rest: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = 3, percent: int = 85, rows: int = ROWS, bands: int = BANDS, m: int = REGISTERS) -> DataFrame:
     """doc_id, n_shingles, component_id (smallest id reachable over links), kept. percent: least similarity to link."""
+    runtime.bound_batches(docs.sparkSession)
     feats = runtime.materialise(features(docs, id_col, text_col, k, rows, bands, m), "features")
     classes = feats.where("n > 0 and doc_id is not null").groupBy("n", "d0", "d1").agg(F.min("doc_id").alias("node"))
     classes = runtime.materialise(classes, "classes")

@@ -2,7 +2,7 @@
 
 Texts arrive as UTF-8 bytes. Words are runs of word bytes (every byte of a multi-byte character is
 at least 0x80, so byte classes equal the character classes used here). Work goes piece by piece of
-about a megabyte, so memory follows the piece and not the batch; a longer text is cut between words
+half a megabyte, so memory follows the piece and not the batch; a longer text is cut between words
 for tokenising only.
 """
 
@@ -14,7 +14,7 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 
-PIECE_BYTES = 1 << 20
+PIECE_BYTES = 1 << 19
 
 # Hash multipliers (odd 64-bit constants)
 _BASE = 0x9E3779B97F4A7C15
