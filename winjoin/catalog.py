@@ -1,0 +1,558 @@
+"""Named queries over the test tables and the DuckDB SQL that says the same."""
+
+from __future__ import annotations
+
+import uuid
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Window as SparkWindow
+from pyspark.sql import functions as F
+
+from .functions import cost, rates, udfs
+from .operators import arrival, join, replay, shed
+from .plans import allocate, planner
+from .scratch import scratch_dir, write_out
+from .sources import tables
+from .spec import Band, LogicalWindow, PhysicalWindow, Theta, WindowPair, WithinArrivals, WithinTime, Workload
+from .streaming import joins as live
+
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
+ORACLES: dict[str, str] = {}
+HOUR = 3_600_000_000
+DAY = 24 * HOUR
+
+
+def add(name: str, make: Callable[[SparkSession, str], DataFrame], sql: str | None = None) -> None:
+    QUERIES[name] = make
+    if sql:
+        ORACLES[name] = sql
+
+
+# --- streams -----------------------------------------------------------------
+
+
+def events(spark, sf_dir, a="view", b="purchase", key=None) -> DataFrame:
+    return arrival.stamp_distributed(tables.event_streams(spark, sf_dir, a, b, key))
+
+
+def slots(spark, sf_dir, unit, la, two_keys=False) -> DataFrame:
+    return arrival.stamp_distributed(tables.slot_split(spark, sf_dir, unit, la, two_keys))
+
+
+def _stamped_sql(inner: str, order: str = "t, id") -> str:
+    return f"""e AS ({inner}),
+s AS (SELECT *, row_number() OVER (ORDER BY {order}) AS seq,
+        cast(sum((side = 'A')::int) OVER (ORDER BY {order} ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS bigint) AS na,
+        cast(sum((side = 'B')::int) OVER (ORDER BY {order} ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS bigint) AS nb FROM e),
+a AS (SELECT * FROM s WHERE side = 'A'), b AS (SELECT * FROM s WHERE side = 'B')"""
+
+
+def events_sql(a="view", b="purchase", key="user_id") -> str:
+    return _stamped_sql(f"SELECT CASE WHEN event_type = '{a}' THEN 'A' ELSE 'B' END AS side, event_id AS id, {key} AS key, epoch_us(ts) AS t, value FROM events WHERE event_type IN ('{a}', '{b}')")
+
+
+K_SQL = "cast(json_extract_string(props, '$.k') AS bigint)"
+
+
+def slots_sql(unit: int, la: int, two_keys: bool = False) -> str:
+    side = f"CASE WHEN (event_id * 7919) % {unit} < {la} THEN 'A' ELSE 'B' END"
+    key = f"CASE WHEN {side} = 'A' THEN {K_SQL} + 100 * ((event_id // 7) % 2) ELSE {K_SQL} END" if two_keys else K_SQL
+    return _stamped_sql(f"SELECT {side} AS side, event_id AS id, {key} AS key, epoch_us(ts) AS t, value FROM events")
+
+
+def inside_sql(window, direction: str) -> str:
+    new, old, n = ("a", "b", "nb") if direction == "AB" else ("b", "a", "na")
+    earlier = f"{old}.seq < {new}.seq AND "
+    if isinstance(window, WindowPair):
+        return inside_sql(window.b if direction == "AB" else window.a, direction)
+    if isinstance(window, PhysicalWindow):
+        size = window.n_b if direction == "AB" else window.n_a
+        return earlier + f"{old}.{n} > {new}.{n} - {size}"
+    if isinstance(window, LogicalWindow):
+        return earlier + f"{old}.t > {new}.t - {window.t_b if direction == 'AB' else window.t_a}"
+    if isinstance(window, WithinTime):
+        return earlier + f"{new}.t - {old}.t <= {window.t}"
+    return earlier + f"{new}.seq - {old}.seq <= {window.n}"
+
+
+PAIR_COLUMNS = ["a_id", "b_id", "a_key", "a_seq", "b_seq", "direction", "delay_us"]
+
+
+def pairs_sql(streams: str, window, on: str = "a.key = b.key", directions=("AB", "BA")) -> str:
+    parts = [f"SELECT a.id AS a_id, b.id AS b_id, a.key AS a_key, a.seq AS a_seq, b.seq AS b_seq, '{d}' AS direction, b.t - a.t AS delay_us, a.value AS a_value, b.value AS b_value, {'a' if d == 'AB' else 'b'}.seq AS p_seq FROM a JOIN b ON {on} AND {inside_sql(window, d)}" for d in directions]
+    return f"WITH {streams}, pairs AS ({' UNION ALL '.join(parts)})"
+
+
+# --- arrival and windows -----------------------------------------------------
+
+W1, LOGICAL, MIXED = PhysicalWindow(500, 200), LogicalWindow(6 * HOUR, 3 * HOUR), WindowPair(PhysicalWindow(500, 500), LogicalWindow(HOUR, 6 * HOUR))
+STAMP = ["side", "id", "key", "t", "seq", "na", "nb"]
+_STAMP_SQL = f"WITH {events_sql()} SELECT {', '.join(STAMP)} FROM s"
+add("arrival_stamp", lambda s, d: arrival.stamp(tables.event_streams(s, d)).select(*STAMP), _STAMP_SQL)
+add("arrival_stamp_distributed", lambda s, d: events(s, d).select(*STAMP), _STAMP_SQL)
+add("window_phys_snapshot", lambda s, d: arrival.window_at(events(s, d), "B", 300, n=50).select("id", "seq"), f"WITH {events_sql()} SELECT id, seq FROM b WHERE seq <= 300 ORDER BY seq DESC LIMIT 50")
+add("window_logical_snapshot", lambda s, d: arrival.window_at(events(s, d), "B", 300, t=DAY).select("id", "seq"), f"WITH {events_sql()} SELECT id, seq FROM b WHERE seq <= 300 AND t > (SELECT t FROM s WHERE seq = 300) - {DAY}")
+add(
+    "window_flow_physical",
+    lambda s, d: arrival.window_flow_physical(events(s, d), 100, 500, 200),
+    f"WITH {events_sql()} SELECT (seq - 1) // 100 AS tick, side, count(*) AS inserted, cast(sum((CASE side WHEN 'A' THEN na > 500 ELSE nb > 200 END)::int) AS bigint) AS expired FROM s GROUP BY 1, 2",
+)
+add(
+    "window_flow_logical",
+    lambda s, d: arrival.window_flow_logical(events(s, d), DAY, 6 * HOUR, 3 * HOUR),
+    f"WITH {events_sql()}, f AS (SELECT side, t // {DAY} AS tick, 1 AS i, 0 AS x FROM s UNION ALL SELECT side, (t + CASE side WHEN 'A' THEN {6 * HOUR} ELSE {3 * HOUR} END) // {DAY}, 0, 1 FROM s) SELECT tick, side, cast(sum(i) AS bigint) AS inserted, cast(sum(x) AS bigint) AS expired FROM f GROUP BY 1, 2",
+)
+add(
+    "expiry_dispersion",
+    lambda s, d: arrival.expiry_dispersion(events(s, d), 6 * HOUR),
+    f"WITH {events_sql()}, n AS (SELECT side, t // {6 * HOUR} AS tick, count(*) AS c FROM s GROUP BY 1, 2) SELECT side, round(avg(c), 6) AS mean_n, round(var_samp(c), 6) AS var_n, round(var_samp(c) / avg(c), 6) AS dispersion FROM n GROUP BY 1",
+)
+
+# --- joins -------------------------------------------------------------------
+
+
+def _join(window, pair="HH", **options):
+    return lambda s, d: join.window_join(events(s, d), window, pair, **options).select(*PAIR_COLUMNS)
+
+
+def _pairs_of(window, streams=None, on="a.key = b.key", directions=("AB", "BA")) -> str:
+    return pairs_sql(streams or events_sql(), window, on, directions) + f" SELECT {', '.join(PAIR_COLUMNS)} FROM pairs"
+
+
+for _name, _window in (("physical_explicit", W1), ("logical_explicit", LOGICAL), ("logical_implicit", WithinTime(HOUR)), ("arrival_implicit", WithinArrivals(300)), ("mixed_window", MIXED)):
+    add(f"join_{_name}", _join(_window), _pairs_of(_window))
+for _x in "NHBT":
+    for _y in "NHBT":
+        add(f"join_pair_{(_x + _y).lower()}", _join(W1, _x + _y), _pairs_of(W1))
+for _name, _code in (("nlj", "N"), ("hash", "H"), ("btree", "B"), ("ttree", "T")):
+    add(f"join_algo_{_name}", _join(LogicalWindow(DAY, DAY), _code * 2), _pairs_of(LogicalWindow(DAY, DAY)))
+add("join_small_window", _join(PhysicalWindow(50, 50), "NN", small=True), _pairs_of(PhysicalWindow(50, 50)))
+for _d in ("AB", "BA"):
+    add(f"one_way_{_d.lower()}", lambda s, d, p=_d[0]: join._pairs(join.one_way(events(s, d), p, W1), p).select(*PAIR_COLUMNS), _pairs_of(W1, directions=(_d,)))
+_VALUE = lambda: F.col("value")
+add("join_band", lambda s, d: join.window_join(events(s, d, key=_VALUE()), PhysicalWindow(200, 200), "BT", Band(2.0)).select("a_id", "b_id", "direction"), pairs_sql(events_sql(key="value"), PhysicalWindow(200, 200), "abs(a.key - b.key) <= 2.0") + " SELECT a_id, b_id, direction FROM pairs")
+add("join_theta_lt", lambda s, d: join.window_join(events(s, d, key=_VALUE()), WithinArrivals(20), "BB", Theta("<")).select("a_id", "b_id", "direction"), pairs_sql(events_sql(key="value"), WithinArrivals(20), "a.key < b.key") + " SELECT a_id, b_id, direction FROM pairs")
+_P = pairs_sql(events_sql(), W1)
+add("join_semi", lambda s, d: join.matched(events(s, d), W1, "semi"), _P + " SELECT DISTINCT a_id FROM pairs")
+add("join_anti", lambda s, d: join.matched(events(s, d), W1, "anti"), _P + " SELECT id AS a_id FROM a WHERE id NOT IN (SELECT a_id FROM pairs)")
+add("join_left_outer", lambda s, d: join.matched(events(s, d), W1, "left"), _P + " SELECT a.id AS a_id, b_id FROM a LEFT JOIN pairs ON a.id = a_id")
+add("join_full_outer", lambda s, d: join.matched(events(s, d), W1, "full"), _P + " SELECT a.id AS a_id, b_id FROM a LEFT JOIN pairs ON a.id = a_id UNION ALL SELECT NULL, id FROM b WHERE id NOT IN (SELECT b_id FROM pairs)")
+add("asof_latest", lambda s, d: join.asof_latest(events(s, d)), f"WITH {events_sql()} SELECT a.id AS a_id, max_by(b.id, b.seq) AS b_id FROM a LEFT JOIN b ON a.key = b.key AND b.seq < a.seq GROUP BY a.id")
+
+# --- cost model --------------------------------------------------------------
+
+SCENARIOS = [("a", 2.0, 998.0, 9500, 500), ("b", 800.0, 200.0, 7000, 3000), ("c", 550.0, 450.0, 4000, 6000)]
+_PARAMS = "scenario string, la double, lb double, win_a int, win_b int, bucket_size int, node_size int"
+
+
+def params(spark: SparkSession, rows=SCENARIOS, bucket: int = 10, node: int = 100) -> DataFrame:
+    return spark.createDataFrame([(*r, bucket, node) for r in rows], _PARAMS)
+
+
+def params_sql(rows=SCENARIOS, bucket: int = 10, node: int = 100) -> str:
+    return "params(scenario, la, lb, win_a, win_b, bucket_size, node_size) AS (VALUES " + ", ".join(f"('{r[0]}', {r[1]}::double, {r[2]}::double, {r[3]}, {r[4]}, {bucket}, {node})" for r in rows) + ")"
+
+
+def _levels_sql(w: str) -> str:
+    return f"(1 + (SELECT count(*) FROM range(0, 8) p(i) WHERE power(node_size + 1, i) < ceil({w} / node_size)))"
+
+
+def _steps_sql(w: str) -> dict[str, tuple[str, str]]:
+    """Search and update touches written out again for the oracle."""
+    cmp = "ceil(log2(node_size))"
+    down = f"1.5 * greatest(ceil(log2(ceil({w} / node_size))) - 1, 0)"
+    b = f"{_levels_sql(w)} * {cmp}"
+    return {"N": (w, "2"), "H": (f"least({w}, bucket_size)", "2"), "B": (b, f"2 * {b}"), "T": (f"({down} + {cmp})", f"2 * ({down} + {cmp})")}
+
+
+def costs_sql(with_params: str, structures="NHBT") -> str:
+    """CTEs up to costs(scenario, ..., pair, cost)."""
+    side = lambda w, probe, update: " UNION ALL ".join(f"SELECT *, '{c}' AS code, {probe} * {_steps_sql(w)[c][0]} * {cost.PUBLISHED_WEIGHTS[c][0]}::double + {update} * {_steps_sql(w)[c][1]} * {cost.PUBLISHED_WEIGHTS[c][1]}::double AS c FROM params" for c in structures)
+    return f"{with_params}, ab AS ({side('win_b', 'la', 'lb')}), ba AS ({side('win_a', 'lb', 'la')}), costs AS (SELECT ba.*, ba.code || ab.code AS pair, ab.c + ba.c AS cost FROM ba JOIN ab USING (scenario))"
+
+
+_EIGHT = "('" + "', '".join(cost.PUBLISHED_PAIRS) + "')"
+_COST = f"WITH {costs_sql(params_sql())}"
+add("cost_table3", lambda s, d: cost.pair_costs(params(s), ("N", "H", "T")).where(F.col("pair").isin(*cost.PUBLISHED_PAIRS)).select("scenario", "pair", F.round("cost", 2).alias("cost")), _COST + f" SELECT scenario, pair, round(cost, 2) AS cost FROM costs WHERE pair IN {_EIGHT}")
+add("cost_all_pairs", lambda s, d: cost.pair_costs(params(s)).select("scenario", "pair", F.round("cost", 6).alias("cost")), _COST + " SELECT scenario, pair, round(cost, 6) AS cost FROM costs")
+add("cost_rank", lambda s, d: cost.rank_pairs(params(s)).select("scenario", "pair", "rnk"), _COST + " SELECT scenario, pair, cast(row_number() OVER (PARTITION BY scenario ORDER BY cost, pair) AS integer) AS rnk FROM costs")
+add("asymmetry_gain", lambda s, d: cost.asymmetry_gain(params(s)), _COST + f", g AS (SELECT scenario, min(cost) FILTER (pair[1] = pair[2]) AS sym, min(cost) AS best FROM costs WHERE pair IN {_EIGHT} GROUP BY 1) SELECT scenario, round(sym / best - 1, 6) AS gain, round(1 - best / sym, 6) AS saving FROM g")
+add("search_update_ratio", lambda s, d: cost.search_update_ratio(params(s)), f"WITH {params_sql()} SELECT scenario, round(la / (2 * lb), 6) AS ab, round(lb / (2 * la), 6) AS ba FROM params")
+
+
+def _grid_sql(win_a: int, win_b: int, bucket: int = 10, node: int = 100) -> str:
+    return f"params AS (SELECT cast(i AS varchar) AS scenario, i AS step, i * 1.0::double AS la, 1000.0::double - i AS lb, {win_a} AS win_a, {win_b} AS win_b, {bucket} AS bucket_size, {node} AS node_size FROM range(1, 1000) r(i))"
+
+
+_RUNS = ", best AS (SELECT step, arg_min(pair, (cost, pair)) AS pair FROM {0} GROUP BY step), m AS (SELECT *, coalesce((lag(pair) OVER (ORDER BY step) <> pair)::int, 1) AS new FROM best), r AS (SELECT *, cast(sum(new) OVER (ORDER BY step) AS bigint) AS run FROM m) SELECT run, pair, min(step) AS from_step, max(step) AS to_step FROM r GROUP BY run, pair"
+_EIGHT_COSTS = f", eight AS (SELECT * FROM costs WHERE pair IN {_EIGHT})"
+
+
+def _eight(curve: DataFrame) -> DataFrame:
+    return curve.where(F.col("pair").isin(*cost.PUBLISHED_PAIRS))
+
+
+add("cost_curve", lambda s, d: cost.cost_curve(s, 5000, 5000).select("step", "pair", F.round("cost", 5).alias("cost")), f"WITH {costs_sql(_grid_sql(5000, 5000))} SELECT step, pair, round(cost, 5) AS cost FROM costs")
+add("winning_ranges", lambda s, d: cost.winning_ranges(_eight(cost.cost_curve(s, 5000, 5000))), f"WITH {costs_sql(_grid_sql(5000, 5000))}{_EIGHT_COSTS}" + _RUNS.format("eight"))
+add("winning_ranges_bucket2", lambda s, d: cost.winning_ranges(_eight(cost.cost_curve(s, 5000, 5000, bucket_size=2))), f"WITH {costs_sql(_grid_sql(5000, 5000, 2))}{_EIGHT_COSTS}" + _RUNS.format("eight"))
+add("winning_ranges_all", lambda s, d: cost.winning_ranges(cost.cost_curve(s, 5000, 5000)), f"WITH {costs_sql(_grid_sql(5000, 5000))}" + _RUNS.format("costs"))
+
+
+def _union(frames: list[DataFrame]) -> DataFrame:
+    out = frames[0]
+    for f in frames[1:]:
+        out = out.unionByName(f)
+    return out
+
+
+BUCKETS, NODES = (2, 5, 10, 20, 50, 100), (10, 25, 50, 100, 200, 400)
+
+
+def _sweep(what: str):
+    def make(s, d):
+        rows = [(f"{r[0]}{v}", *r[1:], v if what == "bucket" else 10, v if what == "node" else 100) for r in SCENARIOS for v in (BUCKETS if what == "bucket" else NODES)]
+        return cost.rank_pairs(s.createDataFrame(rows, _PARAMS)).where("rnk = 1").select("scenario", "pair", F.round("cost", 6).alias("cost"))
+
+    return make
+
+
+def _sweep_sql(what: str) -> str:
+    values = ", ".join(f"('{r[0]}{v}', {r[1]}::double, {r[2]}::double, {r[3]}, {r[4]}, {v if what == 'bucket' else 10}, {v if what == 'node' else 100})" for r in SCENARIOS for v in (BUCKETS if what == "bucket" else NODES))
+    return f"WITH {costs_sql(f'params(scenario, la, lb, win_a, win_b, bucket_size, node_size) AS (VALUES {values})')} SELECT scenario, arg_min(pair, (cost, pair)) AS pair, round(min(cost), 6) AS cost FROM costs GROUP BY scenario"
+
+
+add("bucket_sweep", _sweep("bucket"), _sweep_sql("bucket"))
+add("node_sweep", _sweep("node"), _sweep_sql("node"))
+add("tree_gap", lambda s, d: cost.pair_costs(params(s)).groupBy("scenario").agg(*[F.round(F.max(F.when(F.col("pair") == p, F.col("cost"))), 6).alias(p.lower()) for p in ("BB", "TT", "HH")]), _COST + " SELECT scenario, round(max(cost) FILTER (pair = 'BB'), 6) AS bb, round(max(cost) FILTER (pair = 'TT'), 6) AS tt, round(max(cost) FILTER (pair = 'HH'), 6) AS hh FROM costs GROUP BY scenario")
+WINDOWS = ((5000, 5000), (9500, 500), (7000, 3000), (500, 9500))
+
+
+def _crossover_rows(s, d):
+    return s.createDataFrame([(a, b, p, q, round(r, 6)) for a, b in WINDOWS for p, q, r in cost.crossovers(a, b)], "win_a int, win_b int, first string, second string, ratio double")
+
+
+def _crossover_sql() -> str:
+    n = lambda c, w, k: f"(({_steps_sql(w)[c][k]}) * {cost.PUBLISHED_WEIGHTS[c][k]}::double)"
+    parts = []
+    for p, q in cost.MEETINGS:
+        on_b = p[1] != q[1]
+        x, y, w = (p[1], q[1], "win_b") if on_b else (p[0], q[0], "win_a")
+        ratio = f"({n(y, w, 1)} - {n(x, w, 1)}) / ({n(x, w, 0)} - {n(y, w, 0)})"
+        parts.append(f"SELECT win_a, win_b, '{p}' AS first, '{q}' AS second, round({ratio if on_b else f'1 / ({ratio})'}, 6) AS ratio FROM params")
+    return "WITH params(win_a, win_b, bucket_size, node_size) AS (VALUES " + ", ".join(f"({a}, {b}, 10, 100)" for a, b in WINDOWS) + ") " + " UNION ALL ".join(parts)
+
+
+add("crossovers", _crossover_rows, _crossover_sql())
+add("crossover_shift", lambda s, d: _crossover_rows(s, d).groupBy("first", "second").agg(F.round(F.max(F.when(F.col("win_a") == 9500, F.col("ratio"))) / F.max(F.when((F.col("win_a") == 5000), F.col("ratio"))), 4).alias("shift")), f"WITH c AS ({_crossover_sql()}) SELECT first, second, round(max(ratio) FILTER (win_a = 9500) / max(ratio) FILTER (win_a = 5000), 4) AS shift FROM c GROUP BY 1, 2")
+add("memory_relative", lambda s, d: s.createDataFrame([(c, m) for c, m in cost.MEMORY.items()], "structure string, relative double"), "SELECT * FROM (VALUES ('T', 1.0::double), ('H', 1.05::double), ('B', 1.10::double), ('N', 0.95::double)) m(structure, relative)")
+
+# touches measured on the stream: what a probe or an upkeep visits, by structure
+_BUCKETS = 50
+
+
+def touches(s, d, code: str) -> DataFrame:
+    st = events(s, d)
+    live = F.least(F.lit(200), F.col("nb"))
+    a, b = st.where("side = 'A'"), st.where("side = 'B'")
+    if code == "N":
+        probe, update = a.select(live.cast("double").alias("x")), b.select(F.lit(2.0).alias("x"))
+    elif code in ("H", "h"):
+        bucketed = st.withColumn("key", F.pmod("key", F.lit(_BUCKETS)))
+        probe = join.one_way(bucketed, "A", PhysicalWindow(500, 200)).select(F.lit(1.0).alias("x"))
+        update = b.select(F.lit(2.0).alias("x"))
+        if code == "h":  # no chain: an expiry scans its bucket, the oldest tuple included
+            same = join.one_way(bucketed.where("side = 'B'").unionByName(bucketed.where("side = 'B'").withColumn("side", F.lit("A"))).withColumn("na", F.col("nb")), "A", PhysicalWindow(200, 200))
+            update = b.select(F.lit(2.0).alias("x")).unionByName(same.select(F.lit(1.0).alias("x")))
+    else:
+        sized = {"B": f"{cost.tree_levels('w', '10')} * 4.0", "T": f"1.5 * greatest({cost.ceil_log2(cost.nodes('w', '10'))} - 1, 0) + 4.0"}[code]
+        probe = a.withColumn("w", live).select(F.expr(sized).cast("double").alias("x"))
+        update = b.withColumn("w", live).select(F.expr(f"2.0 * ({sized})").cast("double").alias("x"))
+    return probe.agg(F.lit("probe").alias("op"), F.round(F.sum("x"), 3).alias("touched")).unionByName(update.agg(F.lit("update").alias("op"), F.round(F.sum("x"), 3).alias("touched")))
+
+
+def _touch_sql(probe: str, update: str) -> str:
+    return f"WITH {events_sql()} SELECT 'probe' AS op, round({probe}, 3) AS touched UNION ALL SELECT 'update', round({update}, 3)"
+
+
+_M = "ceil(least(200, nb) / 10)"
+_LV = f"(1 + CASE WHEN {_M} <= 1 THEN 0 WHEN {_M} <= 11 THEN 1 ELSE 2 END) * 4.0"
+_TT = f"(1.5 * greatest(ceil(log2({_M})) - 1, 0) + 4.0)"
+_BUCKET = f"(SELECT count(*) FROM a JOIN b ON a.key % {_BUCKETS} = b.key % {_BUCKETS} AND {inside_sql(W1, 'AB')})::double"
+add("touches_nlj", lambda s, d: touches(s, d, "N"), _touch_sql("(SELECT sum(least(200, nb)) FROM a)::double", "(SELECT 2.0 * count(*) FROM b)::double"))
+add("touches_hash", lambda s, d: touches(s, d, "H"), _touch_sql(_BUCKET, "(SELECT 2.0 * count(*) FROM b)::double"))
+add("touches_hash_naive_expiry", lambda s, d: touches(s, d, "h"), _touch_sql(_BUCKET, f"((SELECT 2 * count(*) FROM b) + (SELECT count(*) FROM b JOIN b o ON b.key % {_BUCKETS} = o.key % {_BUCKETS} AND o.nb < b.nb AND o.nb > b.nb - 200))::double"))
+add("touches_btree", lambda s, d: touches(s, d, "B"), _touch_sql(f"(SELECT sum({_LV}) FROM a)::double", f"(SELECT sum(2 * {_LV}) FROM b)::double"))
+add("touches_ttree", lambda s, d: touches(s, d, "T"), _touch_sql(f"(SELECT sum({_TT}) FROM a)::double", f"(SELECT sum(2 * {_TT}) FROM b)::double"))
+
+
+def cumulative_cost(s, d) -> DataFrame:
+    from pyspark.sql import Window
+
+    st = arrival.with_tick(events(s, d), 100)
+    touch = F.when(F.col("side") == "A", F.least(F.lit(200), F.col("nb")) * 3e-4).otherwise(2 * 1e-4)
+    per = st.groupBy("tick").agg(F.sum(touch).alias("c"))
+    return per.select("tick", F.round(F.sum("c").over(Window.orderBy("tick")), 6).alias("cumulative"))
+
+
+add("cumulative_cost", cumulative_cost, f"WITH {events_sql()}, c AS (SELECT (seq - 1) // 100 AS tick, sum(CASE side WHEN 'A' THEN least(200, nb) * 3e-4::double ELSE 2e-4::double END) AS c FROM s GROUP BY 1) SELECT tick, round(sum(c) OVER (ORDER BY tick), 6) AS cumulative FROM c")
+
+# --- rates -------------------------------------------------------------------
+
+add("arrival_rates", lambda s, d: rates.arrival_rates(arrival.with_tick(slots(s, d, 1000, 800), 1000)), f"WITH {slots_sql(1000, 800)}, n AS (SELECT (seq - 1) // 1000 AS tick, side, count(*) AS c FROM s GROUP BY 1, 2) SELECT side, round(avg(c), 6) AS rate, count(*) AS ticks FROM n GROUP BY side")
+add("selectivity", lambda s, d: rates.key_selectivity(slots(s, d, 1000, 800), 500), f"WITH {slots_sql(1000, 800)}, n AS (SELECT side, key, CASE side WHEN 'A' THEN na ELSE nb END AS n FROM s), l AS (SELECT side, max(n) AS m FROM n GROUP BY 1) SELECT side, count(DISTINCT key) AS n_keys, round(1 / count(DISTINCT key), 9) AS sigma FROM n JOIN l USING (side) WHERE n > m - 500 GROUP BY side")
+add("distinct_in_window", lambda s, d: rates.distinct_in_window(slots(s, d, 1000, 800), "A", 200), f"WITH {slots_sql(1000, 800)}, g AS (SELECT least(coalesce(lead(na) OVER (PARTITION BY key ORDER BY na) - na, 200), 200) AS g FROM a) SELECT round(sum(g) / count(*), 6) AS avg_distinct FROM g")
+add("match_probability", lambda s, d: rates.match_probability(slots(s, d, 1000, 800)), f"WITH {slots_sql(1000, 800)} SELECT round((SELECT count(*) FROM a JOIN b USING (key)) / ((SELECT count(*) FROM a)::double * (SELECT count(*) FROM b)), 9) AS probability")
+RATE_CASES = [("cpu", 0.01, 800.0, 200.0, 100.0, 200.0), ("mem", 0.005, 10.0, 50.0, 500.0, 500.0), ("table_b", 0.01, 800.0, 200.0, 7000.0, 3000.0)]
+add("output_rate_predicted", lambda s, d: s.createDataFrame(RATE_CASES, "scenario string, sigma double, la double, lb double, win_a double, win_b double").select("scenario", F.round(F.expr("sigma * (la * win_b + lb * win_a)"), 6).alias("rate")), "SELECT scenario, round(sigma * la * win_b + sigma * lb * win_a, 6) AS rate FROM (VALUES " + ", ".join(f"('{c[0]}', " + ", ".join(f"{v}::double" for v in c[1:]) + ")" for c in RATE_CASES) + ") t(scenario, sigma, la, lb, win_a, win_b)")
+_FIG = PhysicalWindow(100, 200)
+add("output_rate_measured", lambda s, d: rates.measured_output(join.window_join(slots(s, d, 1000, 800), _FIG), 1000, 1, 10), pairs_sql(slots_sql(1000, 800), _FIG) + " SELECT round(count(*) / 9, 6) AS rate FROM pairs WHERE (p_seq - 1) // 1000 BETWEEN 1 AND 9")
+add("rate_error", lambda s, d: rates.measured_output(join.window_join(slots(s, d, 1000, 800), _FIG), 1000, 1, 10).select("rate", F.lit(rates.output_rate(0.01, 800, 200, 100, 200)).alias("predicted"), F.round(F.col("rate") / rates.output_rate(0.01, 800, 200, 100, 200) - 1, 6).alias("rel_error")), pairs_sql(slots_sql(1000, 800), _FIG) + " SELECT round(count(*) / 9, 6) AS rate, 1800.0::double AS predicted, round(round(count(*) / 9, 6) / 1800.0 - 1, 6) AS rel_error FROM pairs WHERE (p_seq - 1) // 1000 BETWEEN 1 AND 9")
+
+# --- allocation --------------------------------------------------------------
+
+QUADRANTS = [("none", 10.0, 10.0, 100.0, 100.0, 100.0, 1000), ("cpu", 800.0, 200.0, 100.0, 200.0, 100.0, 1000), ("memory", 10.0, 50.0, 1000.0, 1000.0, 100.0, 1000), ("both", 50.0, 50.0, 100.0, 100.0, 10.0, 100)]
+_VALUES = lambda rows: ", ".join("(" + ", ".join(f"'{v}'" if isinstance(v, str) else f"{v}::double" for v in r) + ")" for r in rows)
+add("classify_quadrant", lambda s, d: s.createDataFrame([(n, allocate.classify(*r)) for n, *r in QUADRANTS], "scenario string, quadrant string"), f"SELECT scenario, CASE WHEN la + lb > mu AND a + b > mem THEN 'both' WHEN la + lb > mu THEN 'cpu' WHEN a + b > mem THEN 'memory' ELSE 'none' END AS quadrant FROM (VALUES {_VALUES(QUADRANTS)}) t(scenario, la, lb, a, b, mu, mem)")
+
+
+def cpu_alloc(s, d) -> DataFrame:
+    rows = [(n, *allocate.cpu_split(n, 800, 200, 100, 200, 100)) for n in allocate.CPU_STRATEGIES] + [("optimal", *allocate.cpu_optimal(800, 200, 100, 200, 100))]
+    return s.createDataFrame([(n, round(float(a), 6), round(float(b), 6), round(0.01 * (a * 200 + b * 100), 6)) for n, a, b in rows], "strategy string, eff_la double, eff_lb double, output_rate double")
+
+
+add("cpu_alloc_five", cpu_alloc, "WITH x(strategy, a) AS (VALUES ('MaxA', 100.0::double), ('MaxB', 0.0), ('rates', 100 * 800 / 1000.0), ('windows', 100 * 100 / 300::double), ('equal', 50.0), ('optimal', 100.0)) SELECT strategy, round(a, 6) AS eff_la, round(100 - a, 6) AS eff_lb, round(0.01 * (a * 200 + (100 - a) * 100), 6) AS output_rate FROM x")
+add("cpu_alloc_floor", lambda s, d: s.createDataFrame([(f, *(float(v) for v in allocate.cpu_optimal(800, 800, 500, 1000, 100, f, f))) for f in (0.0, 10.0)], "floor double, eff_la double, eff_lb double").withColumn("per_sigma", F.expr("eff_la * 1000 + eff_lb * 500")), "SELECT f AS floor, 100 - f AS eff_la, f AS eff_lb, (100 - f) * 1000 + f * 500 AS per_sigma FROM (VALUES (0.0::double), (10.0)) t(f)")
+
+
+def mem_alloc(s, d) -> DataFrame:
+    rows = [(n, *allocate.mem_split(n, 10, 50, 1000)) for n in allocate.MEM_STRATEGIES] + [("optimal", *allocate.mem_optimal(10, 50, 1000))]
+    return s.createDataFrame([(n, round(float(a), 6), round(float(b), 6), round(0.005 * (10 * b + 50 * a), 6)) for n, a, b in rows], "strategy string, win_a double, win_b double, output_rate double")
+
+
+add("mem_alloc_five", mem_alloc, "WITH x(strategy, a) AS (VALUES ('MaxA', 1000.0::double), ('MaxB', 0.0), ('rates', 1000 * 10 / 60::double), ('inverse', 1000 * 50 / 60::double), ('equal', 500.0), ('optimal', 1000.0)) SELECT strategy, round(a, 6) AS win_a, round(1000 - a, 6) AS win_b, round(0.005 * (10 * (1000 - a) + 50 * a), 6) AS output_rate FROM x")
+
+
+def joint_alloc(s, d) -> DataFrame:
+    rows = [(n, *allocate.joint_split(n, 50, 50, 10, 100)) for n in allocate.JOINT_STRATEGIES] + [("optimal", *allocate.joint_optimal(50, 50, 10, 100))]
+    return s.createDataFrame([(n, round(0.01 * (a * wb + b * wa), 6)) for n, a, b, wa, wb in rows], "strategy string, output_rate double")
+
+
+add("joint_alloc_five", joint_alloc, "SELECT * FROM (VALUES ('MaxA/Maxlb', 10.0::double), ('MaxB/Maxla', 10.0), ('MaxA/Maxla', 0.0), ('MaxB/Maxlb', 0.0), ('equal', 5.0), ('optimal', 10.0)) t(strategy, output_rate)")
+add("joint_surface", lambda s, d: s.range(0, 11).select((F.col("id") / 10).alias("x")).join(s.range(0, 11).select((F.col("id") * 10.0).alias("win_a"))).select("x", "win_a", F.round(F.expr("0.01 * 10 * (x * (100 - win_a) + (1 - x) * win_a)"), 6).alias("output_rate")), "SELECT i / 10 AS x, j * 10.0::double AS win_a, round(0.1::double * (i / 10 * (100 - j * 10) + (1 - i / 10) * j * 10), 6) AS output_rate FROM range(0, 11) a(i), range(0, 11) b(j)")
+add("allocation_gain", lambda s, d: s.createDataFrame([("cpu", 200.0, 150.0), ("memory", 250.0, 150.0), ("both", 10.0, 5.0)], "case string, best double, equal double").select("case", F.round(F.col("best") / F.col("equal") - 1, 6).alias("gain")), "SELECT * FROM (VALUES ('cpu', round(1 / 3::double, 6)), ('memory', round(2 / 3::double, 6)), ('both', 1.0::double)) t(\"case\", gain)")
+
+
+def _md5_keep(fraction: float, alias: str) -> str:
+    return f"('0x' || substr(md5({alias}.id::varchar), 1, 8))::bigint < {int(fraction * (1 << 32))}"
+
+
+def _measured(streams: Callable, sql_streams: str, unit: int, warm: int, ticks: int, cases: list[tuple[str, float, float, int, int]]):
+    """cases: strategy, served share of A's and B's probes, window sizes. Pairs a unit for each."""
+
+    def make(s, d):
+        st, out = streams(s, d), []
+        for name, fa, fb, wa, wb in cases:
+            parts = []
+            for probe, f, w in (("A", fa, wb), ("B", fb, wa)):
+                if f > 0 and w > 0:
+                    parts.append(join.one_way(st, probe, PhysicalWindow(max(wa, 1), max(wb, 1)), "H", probes=shed.kept(f)).select("p_seq"))
+            rate = rates.measured_output(_union(parts), unit, warm, ticks) if parts else s.createDataFrame([(0.0,)], "rate double")
+            out.append(rate.select(F.lit(name).alias("strategy"), "rate"))
+        return _union(out)
+
+    parts = []
+    for name, fa, fb, wa, wb in cases:
+        found = []
+        for dr, f, w in (("AB", fa, wb), ("BA", fb, wa)):
+            if f > 0 and w > 0:
+                new = "a" if dr == "AB" else "b"
+                found.append(f"SELECT {new}.seq AS p_seq FROM a JOIN b ON a.key = b.key AND {inside_sql(PhysicalWindow(max(wa, 1), max(wb, 1)), dr)} AND {_md5_keep(f, new)}")
+        body = f"(SELECT count(*) FROM ({' UNION ALL '.join(found)}) WHERE (p_seq - 1) // {unit} BETWEEN {warm} AND {ticks - 1})" if found else "0"
+        parts.append(f"SELECT '{name}' AS strategy, round({body} / {ticks - warm}, 6) AS rate")
+    return make, f"WITH {sql_streams} " + " UNION ALL ".join(parts)
+
+
+_cpu_cases = [(n, a / 800, b / 200, 100, 200) for n in allocate.CPU_STRATEGIES for a, b in [allocate.cpu_split(n, 800, 200, 100, 200, 100)]]
+add("cpu_alloc_measured", *_measured(lambda s, d: slots(s, d, 1000, 800), slots_sql(1000, 800), 1000, 1, 10, _cpu_cases))
+_mem_cases = [(n, 1.0, 1.0, round(a), round(b)) for n in allocate.MEM_STRATEGIES for a, b in [allocate.mem_split(n, 10, 50, 1000)]]
+add("mem_alloc_measured", *_measured(lambda s, d: slots(s, d, 60, 10, True), slots_sql(60, 10, True), 60, 110, 160, _mem_cases))
+_joint_cases = [(n, a / 50, b / 50, round(wa), round(wb)) for n in allocate.JOINT_STRATEGIES for a, b, wa, wb in [allocate.joint_split(n, 50, 50, 10, 100)]]
+add("joint_alloc_measured", *_measured(lambda s, d: slots(s, d, 100, 50), slots_sql(100, 50), 100, 3, 100, _joint_cases))
+
+PLANS = [Workload(800, 200, 7000, 3000), Workload(800, 200, 100, 200, mu=100, mem=1000), Workload(10, 50, 1000, 1000, mu=100, mem=1000), Workload(50, 50, 100, 100, mu=10, mem=100), Workload(2, 998, 9500, 500)]
+_PLANNED = [("none", 800, 200, 7000, 3000), ("cpu", 100, 0, 100, 200), ("memory", 10, 50, 1000, 0), ("both", 10, 0, 0, 100), ("none", 2, 998, 9500, 500)]
+add(
+    "plan_end_to_end",
+    lambda s, d: s.createDataFrame([(n, p.quadrant, *(float(v) for v in (p.eff_la, p.eff_lb, p.win_a, p.win_b)), round(p.output_rate, 6)) for n, w in enumerate(PLANS) for p in [planner.plan(w)]], "n int, quadrant string, eff_la double, eff_lb double, win_a double, win_b double, output_rate double"),
+    "SELECT n, quadrant, a::double AS eff_la, b::double AS eff_lb, wa::double AS win_a, wb::double AS win_b, round(0.01::double * (a * wb + b * wa), 6) AS output_rate FROM (VALUES " + ", ".join(f"({n}, '{q}', {a}, {b}, {wa}, {wb})" for n, (q, a, b, wa, wb) in enumerate(_PLANNED)) + ") t(n, quadrant, a, b, wa, wb)",
+)
+add("plan_pairs", lambda s, d: s.createDataFrame([(r[0], planner.choose_pair(Workload(*r[1:]))[0], planner.choose_pair(Workload(*r[1:]), ("N", "H", "T"))[0]) for r in SCENARIOS], "scenario string, best_of_16 string, best_of_9 string"), _COST + " SELECT scenario, arg_min(pair, (cost, pair)) AS best_of_16, arg_min(pair, (cost, pair)) FILTER (NOT contains(pair, 'B')) AS best_of_9 FROM costs GROUP BY scenario")
+
+# --- shedding and estimates --------------------------------------------------
+
+
+def shed_pairs(s, d, f: float = 0.5) -> DataFrame:
+    return join.window_join(events(s, d), W1, keep_a=shed.kept(f), keep_b=shed.kept(f))
+
+
+def _shed_sql(f: float = 0.5) -> str:
+    return pairs_sql(events_sql(), W1) + f", kept AS (SELECT pairs.* FROM pairs JOIN s ON s.seq = pairs.p_seq WHERE {_md5_keep(f, 's')})"
+
+
+add("shed_join", lambda s, d: shed_pairs(s, d).select(*PAIR_COLUMNS), _shed_sql() + f" SELECT {', '.join(PAIR_COLUMNS)} FROM kept")
+add("thin_join", lambda s, d: join.window_join(events(s, d), W1, store_a=shed.kept(0.5), store_b=shed.kept(0.5)).select(*PAIR_COLUMNS), pairs_sql(events_sql(), W1) + f" SELECT {', '.join('pairs.' + c for c in PAIR_COLUMNS)} FROM pairs JOIN s ON s.seq = CASE direction WHEN 'AB' THEN pairs.b_seq ELSE pairs.a_seq END WHERE {_md5_keep(0.5, 's')}")
+add("thin_exact_join", lambda s, d: shed.thin_exact(events(s, d), "B", 200, 50).select("id", "nb"), f"WITH {events_sql()}, r AS (SELECT id, nb, row_number() OVER (PARTITION BY (nb - 1) // 200 ORDER BY ('0x' || substr(md5(id::varchar), 1, 8))::bigint, id) AS r FROM b) SELECT id, nb FROM r WHERE r <= 50")
+add("approx_avg_delay", lambda s, d: shed.approx_agg(shed_pairs(s, d), 0.5, 0.5), _shed_sql() + " SELECT round(2.0::double * count(*), 6) AS est_count, round(2.0::double * sum(delay_us), 6) AS est_sum, round(sum(delay_us)::double * 2 / (2 * count(*)), 6) AS est_avg FROM kept")
+
+
+def approx_error(s, d) -> DataFrame:
+    st = events(s, d)
+    full = join.window_join(st, W1).agg(F.count(F.lit(1)).alias("exact"))
+    part = join.window_join(st, W1, keep_a=shed.kept(0.5), keep_b=shed.kept(0.5)).agg(F.count(F.lit(1)).alias("produced"))
+    return full.join(part).select("exact", "produced", F.round(F.col("produced") / F.col("exact"), 6).alias("coverage"), F.round(2 * F.col("produced") / F.col("exact") - 1, 6).alias("rel_error"))
+
+
+add("approx_error", approx_error, _shed_sql() + ", n AS (SELECT (SELECT count(*) FROM pairs) AS exact, (SELECT count(*) FROM kept) AS produced) SELECT exact, produced, round(produced / exact, 6) AS coverage, round(2 * produced / exact - 1, 6) AS rel_error FROM n")
+
+
+def missed_answers(s, d) -> DataFrame:
+    st = events(s, d)
+    return join.window_join(st, W1).select("a_id", "b_id").exceptAll(join.window_join(st, W1, keep_a=shed.kept(0.5), keep_b=shed.kept(0.5)).select("a_id", "b_id"))
+
+
+add("missed_answers", missed_answers, _shed_sql() + " SELECT a_id, b_id FROM pairs EXCEPT ALL SELECT a_id, b_id FROM kept")
+add("shed_standard_error", lambda s, d: shed.replicated_error(shed_pairs(s, d), 0.5, 0.5))
+
+# --- applications ------------------------------------------------------------
+
+_AVG = ", n AS (SELECT count(*) AS n_pairs, round(avg(delay_us), 3) AS avg_delay FROM pairs) SELECT * FROM n"
+add("delay_exact", lambda s, d: join.window_join(events(s, d), WithinTime(6 * HOUR)).agg(F.count(F.lit(1)).alias("n_pairs"), F.round(F.avg("delay_us"), 3).alias("avg_delay")), pairs_sql(events_sql(), WithinTime(6 * HOUR)) + _AVG)
+_SHIP = _stamped_sql("SELECT 'A' AS side, o_orderkey AS id, o_orderkey AS key, epoch_us(o_orderdate) AS t, o_totalprice AS value FROM orders UNION ALL SELECT 'B', l_orderkey * 10 + l_linenumber, l_orderkey, epoch_us(l_shipdate), l_extendedprice FROM lineitem", "t, side, id, value")
+add("delay_orders_ship", lambda s, d: join.window_join(arrival.stamp_distributed(tables.order_ship(s, d), ("t", "side", "id", "value")), WithinTime(90 * DAY)).agg(F.count(F.lit(1)).alias("n_pairs"), F.round(F.avg("delay_us"), 3).alias("avg_delay")), pairs_sql(_SHIP, WithinTime(90 * DAY)) + _AVG)
+add("entity_correlation", lambda s, d: join.window_join(events(s, d, "error", "signup"), WithinTime(6 * HOUR)).groupBy("a_key").agg(F.count(F.lit(1)).alias("n")), pairs_sql(events_sql("error", "signup"), WithinTime(6 * HOUR)) + " SELECT a_key, count(*) AS n FROM pairs GROUP BY a_key")
+
+
+def clickstream(s, d) -> DataFrame:
+    """Click, then view, then purchase of one user, each within six hours of the step before."""
+    first = join.one_way(events(s, d, "click", "view"), "B", WithinTime(6 * HOUR)).select(F.col("w_id").alias("click"), F.col("p_id").alias("view"))
+    second = join.one_way(events(s, d, "view", "purchase"), "B", WithinTime(6 * HOUR)).select(F.col("w_id").alias("view"), F.col("p_id").alias("purchase"))
+    return first.join(second, "view").select("click", "view", "purchase")
+
+
+add("clickstream_three_way", clickstream, f"SELECT c.event_id AS click, v.event_id AS view, p.event_id AS purchase FROM events c JOIN events v ON c.user_id = v.user_id JOIN events p ON p.user_id = v.user_id WHERE c.event_type = 'click' AND v.event_type = 'view' AND p.event_type = 'purchase' AND c.ts < v.ts AND epoch_us(v.ts) - epoch_us(c.ts) <= {6 * HOUR} AND v.ts < p.ts AND epoch_us(p.ts) - epoch_us(v.ts) <= {6 * HOUR}")
+
+
+def dialogue(s, d) -> DataFrame:
+    """Turns of two roles in one conversation inside count windows: a stream without a clock."""
+    c = tables.load(s, d, "conversations").where("role in ('user', 'assistant')")
+    rows = c.select(F.when(F.col("role") == "user", "A").otherwise("B").alias("side"), (F.col("conv_id") * 1000 + F.col("turn")).alias("id"), F.col("conv_id").alias("key"), F.col("turn").alias("t"), F.lit(0.0).alias("value"))
+    return join.window_join(arrival.stamp_distributed(rows, ("t", "id", "side")), PhysicalWindow(300, 300)).groupBy("a_id", "b_id", "direction").count()
+
+
+add("dialogue_count_window", dialogue, pairs_sql(_stamped_sql("SELECT CASE role WHEN 'user' THEN 'A' ELSE 'B' END AS side, conv_id * 1000 + turn AS id, conv_id AS key, turn AS t, 0.0 AS value FROM conversations WHERE role IN ('user', 'assistant')", "t, id, side"), PhysicalWindow(300, 300)) + " SELECT a_id, b_id, direction, count(*) AS count FROM pairs GROUP BY ALL")
+_TICKED = lambda s, d: join.window_join(events(s, d), W1).withColumn("tick", F.expr("(p_seq - 1) div 500"))
+for _name, _how in (("rollup", "rollup"), ("cube", "cube")):
+    add(f"pairs_{_name}", lambda s, d, how=_how: getattr(_TICKED(s, d), how)("direction", "tick").agg(F.count(F.lit(1)).alias("n")), _P + f" SELECT direction, (p_seq - 1) // 500 AS tick, count(*) AS n FROM pairs GROUP BY {_how.upper()}(direction, tick)")
+add("topk_keys", lambda s, d: join.window_join(events(s, d), W1).groupBy("a_key").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "a_key").limit(10), _P + " SELECT a_key, count(*) AS n FROM pairs GROUP BY a_key ORDER BY n DESC, a_key LIMIT 10")
+
+# --- structures replayed tuple by tuple --------------------------------------
+
+for _p in ("NN", "HH", "BB", "TT", "TN", "HT"):
+    add(
+        f"replay_pair_{_p.lower()}",
+        lambda s, d, p=_p: replay.replay_join(events(s, d), p, 500, 200, node_size=16),
+        pairs_sql(events_sql(), W1) + " SELECT a_id, b_id, direction FROM pairs",
+    )
+
+
+def _slot_workload(s, d, scenario) -> tuple[DataFrame, int, int]:
+    """One of the three measured workloads on the event stream, windows at a tenth, after the windows are filled."""
+    _, la, _, win_a, win_b = scenario
+    return slots(s, d, 1000, int(la)), win_a // 10, win_b // 10
+
+
+def touch_order(s, d, scenario) -> DataFrame:
+    st, wa, wb = _slot_workload(s, d, scenario)
+    return replay.replay_costs(st, list(cost.PUBLISHED_PAIRS), wa, wb, n_buckets=100).select("pair", "n_pairs", "probe_touches", "upkeep_touches", "slots")
+
+
+for _sc in SCENARIOS:
+    add(f"workload_{_sc[0]}_touches", lambda s, d, sc=_sc: touch_order(s, d, sc))
+    add(
+        f"workload_{_sc[0]}_pairs",
+        lambda s, d, sc=_sc: (lambda st, wa, wb: join.window_join(st, PhysicalWindow(wa, wb), planner.choose_pair(Workload(sc[1], sc[2], wa, wb))[0]).groupBy("direction").agg(F.count(F.lit(1)).alias("n")))(*_slot_workload(s, d, sc)),
+        pairs_sql(slots_sql(1000, int(_sc[1])), PhysicalWindow(_sc[3] // 10, _sc[4] // 10)) + " SELECT direction, count(*) AS n FROM pairs GROUP BY direction",
+    )
+add("pair_timing", lambda s, d: replay.replay_costs(slots(s, d, 1000, 800), [a + b for a in "NHBT" for b in "NHBT"], 700, 300, n_buckets=100))
+add("calibration", lambda s, d: replay.calibrate(events(s, d), window=300, loads=10, tuples=100))
+
+
+def model_agreement(s, d) -> DataFrame:
+    load = Workload(800, 200, 700, 300)
+    scaled = [("b", float(load.la), float(load.lb), load.win_a, load.win_b)]
+    model = cost.pair_costs(params(s, scaled)).where(F.col("pair").isin(*cost.PUBLISHED_PAIRS))
+    return replay.agreement(model, replay.replay_costs(slots(s, d, 1000, 800), list(cost.PUBLISHED_PAIRS), 700, 300, n_buckets=100))
+
+
+add("model_agreement", model_agreement)
+
+
+def udtf_crossovers(s, d) -> DataFrame:
+    udfs.register(s)
+    return s.sql("SELECT first, second, round(ratio, 6) AS ratio FROM winjoin_crossovers(5000, 5000, 10, 100)")
+
+
+add("udtf_crossovers", udtf_crossovers, f"SELECT first, second, ratio FROM ({_crossover_sql()}) WHERE win_a = 5000")
+
+# --- live streams ------------------------------------------------------------
+
+
+def event_files(s, d, parts: int = 3, shuffled: bool = False, a="view", b="purchase") -> str:
+    """Events written as a growing folder, one file a step: in arrival order, or mixed by a hash of the id."""
+    rows = tables.event_streams(s, d, a, b).withColumn("ts", F.timestamp_micros("t"))
+    path = f"{scratch_dir(s)}/stream-{uuid.uuid4().hex}"
+    n = F.ntile(parts).over(SparkWindow.orderBy(F.md5(F.col("id").cast("string")) if shuffled else F.col("t")))
+    tagged = write_out(rows.withColumn("step", n), "steps")
+    for i in range(1, parts + 1):
+        tagged.where(F.col("step") == i).drop("step").coalesce(1).write.mode("append").parquet(path)
+    return path
+
+
+STREAM_SCHEMA = "side string, id long, key long, t long, value double, ts timestamp"
+
+
+def _stream(s, path: str) -> DataFrame:
+    return tables.file_stream(s, path, STREAM_SCHEMA)
+
+
+def _run(s, df: DataFrame, mode: str = "append") -> DataFrame:
+    name = f"winjoin_{uuid.uuid4().hex}"
+    return live.run_available(df, name, f"{scratch_dir(s)}/check-{name}", mode)
+
+
+def stream_join_logical(s, d) -> DataFrame:
+    path = event_files(s, d)
+    a, b = (_stream(s, path).where(F.col("side") == x) for x in "AB")
+    return _run(s, live.stream_window_join(a, b))
+
+
+def stream_join_physical(s, d) -> DataFrame:
+    path, out = event_files(s, d), f"{scratch_dir(s)}/numbered-{uuid.uuid4().hex}"
+    q = _stream(s, path).writeStream.foreachBatch(live.sequencer(out)).option("checkpointLocation", out + "-check").trigger(availableNow=True).start()
+    q.awaitTermination()
+    key, old = "spark.sql.streaming.stateStore.providerClass", s.conf.get("spark.sql.streaming.stateStore.providerClass")
+    s.conf.set(key, live.ROCKS)
+    try:
+        return _run(s, live.stream_count_window_join(tables.file_stream(s, f"{out}/rows", live.NUMBERED).drop("batch"), 500, 200))
+    finally:
+        s.conf.set(key, old)
+
+
+add("stream_join_logical", stream_join_logical, pairs_sql(events_sql(), WithinTime(HOUR)) + " SELECT a_id, b_id, a_key FROM pairs")
+add("stream_join_physical", stream_join_physical, pairs_sql(events_sql(), W1) + " SELECT a_id, b_id, direction FROM pairs")
+add("stream_rate_tumbling", lambda s, d: _run(s, live.tumbling_rates(_stream(s, event_files(s, d)), "6 hours"), "complete"), f"WITH {events_sql()} SELECT t // {6 * HOUR} * {6 * HOUR} AS start_us, side, count(*) AS count FROM s GROUP BY 1, 2")
+add("stream_rate_sliding", lambda s, d: _run(s, live.tumbling_rates(_stream(s, event_files(s, d)), "6 hours", slide="3 hours"), "complete"), f"WITH {events_sql()}, w AS (SELECT side, unnest([t // {3 * HOUR}, t // {3 * HOUR} - 1]) * {3 * HOUR} AS start_us FROM s) SELECT start_us, side, count(*) AS count FROM w GROUP BY 1, 2")
+add("stream_sessions", lambda s, d: _run(s, live.sessions(_stream(s, event_files(s, d)), "12 hours"), "complete"), f"WITH {events_sql()}, g AS (SELECT *, coalesce(t - lag(t) OVER (PARTITION BY key ORDER BY t) > {12 * HOUR}, true)::int AS new FROM s), r AS (SELECT *, sum(new) OVER (PARTITION BY key ORDER BY t) AS run FROM g) SELECT min(t) AS start_us, key, count(*) AS count FROM r GROUP BY key, run")
+add("stream_late_drop", lambda s, d: _run(s, live.tumbling_rates(_stream(s, event_files(s, d, shuffled=True)), "6 hours")))
+add("stream_dedup", lambda s, d: _run(s, live.deduplicated(_stream(s, event_files(s, d))).select("id", "side")), f"WITH {events_sql()} SELECT id, side FROM s")
