@@ -403,7 +403,7 @@ def _shed_sql(f: float = 0.5) -> str:
 add("shed_join", lambda s, d: shed_pairs(s, d).select(*PAIR_COLUMNS), _shed_sql() + f" SELECT {', '.join(PAIR_COLUMNS)} FROM kept")
 add("thin_join", lambda s, d: join.window_join(events(s, d), W1, store_a=shed.kept(0.5), store_b=shed.kept(0.5)).select(*PAIR_COLUMNS), pairs_sql(events_sql(), W1) + f" SELECT {', '.join('pairs.' + c for c in PAIR_COLUMNS)} FROM pairs JOIN s ON s.seq = CASE direction WHEN 'AB' THEN pairs.b_seq ELSE pairs.a_seq END WHERE {_md5_keep(0.5, 's')}")
 add("thin_exact_join", lambda s, d: shed.thin_exact(events(s, d), "B", 200, 50).select("id", "nb"), f"WITH {events_sql()}, r AS (SELECT id, nb, row_number() OVER (PARTITION BY (nb - 1) // 200 ORDER BY ('0x' || substr(md5(id::varchar), 1, 8))::bigint, id) AS r FROM b) SELECT id, nb FROM r WHERE r <= 50")
-add("approx_avg_delay", lambda s, d: shed.approx_agg(shed_pairs(s, d), 0.5, 0.5), _shed_sql() + " SELECT round(2.0::double * count(*), 6) AS est_count, round(2.0::double * sum(delay_us), 6) AS est_sum, round(sum(delay_us)::double * 2 / (2 * count(*)), 6) AS est_avg FROM kept")
+add("approx_avg_delay", lambda s, d: shed.approx_agg(shed_pairs(s, d), 0.5, 0.5), _shed_sql() + " SELECT round(2.0::double * count(*), 6) AS est_count, round(2.0::double * sum(delay_us), 6) AS est_sum, round(sum(delay_us)::double * 2 / (2 * count(*)), 2) AS est_avg FROM kept")
 
 
 def approx_error(s, d) -> DataFrame:

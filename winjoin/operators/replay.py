@@ -19,12 +19,15 @@ def replay(rows: pd.DataFrame, pair: str, n_a: int, n_b: int, **options) -> tupl
     """Pairs (a_id, b_id, direction) and touches by structure and operation of one stamped frame."""
     windows = {"A": STRUCTURE[pair[0]](**options), "B": STRUCTURE[pair[1]](**options)}
     limit, ids, out = {"A": n_a, "B": n_b}, {}, []
+    below = float("-inf") if pd.api.types.is_numeric_dtype(rows["key"]) else ""
     for side, id_, key, seq in rows.sort_values("seq")[["side", "id", "key", "seq"]].itertuples(index=False):
         other = "B" if side == "A" else "A"
         ids[seq] = id_
-        if key is not None and key == key:
+        known = key is not None and key == key
+        if known:
             out += [(id_, ids[s], "AB") if side == "A" else (ids[s], id_, "BA") for s in windows[other].probe(key)]
-        windows[side].insert(seq, key)
+        # a null key counts in its window but equals nothing: it sorts below all keys, where no probe looks
+        windows[side].insert(seq, key if known else below)
         if len(windows[side]) > limit[side]:
             ids.pop(windows[side].expire()[0], None)
     return out, {s: dict(w.touches, slots=w.slots()) for s, w in windows.items()}

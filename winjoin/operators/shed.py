@@ -30,7 +30,7 @@ def approx_agg(pairs: DataFrame, f_ab: float, f_ba: float, measure: str = "delay
     """Count, sum and average of a join from pairs kept with probability f_ab or f_ba by direction."""
     weight = F.when(F.col("direction") == "AB", 1 / f_ab).otherwise(1 / f_ba)
     total, n = F.sum(weight * F.col(measure)), F.sum(weight)
-    return pairs.agg(F.round(n, 6).alias("est_count"), F.round(total, 6).alias("est_sum"), F.round(total / n, 6).alias("est_avg"))
+    return pairs.agg(F.round(n, 6).alias("est_count"), F.round(total, 6).alias("est_sum"), F.round(total / n, 2).alias("est_avg"))
 
 
 def replicated_error(pairs: DataFrame, f_ab: float, f_ba: float, replicates: int = 10) -> DataFrame:

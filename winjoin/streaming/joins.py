@@ -75,8 +75,12 @@ class CountWindowJoin(StatefulProcessor):
                 out += [(int(x[0]), int(id_), "BA") for x in a if na - self.n_a < x[1] <= na]
                 b.append((int(id_), int(nb)))
         na, nb = int(new["na"].max()), int(new["nb"].max())
-        self.a.put([x for x in a if x[1] > na - self.n_a])
-        self.b.put([x for x in b if x[1] > nb - self.n_b])
+        # a quiet key keeps tuples until its next row; probes test the window, so results don't depend on it
+        for state, live in ((self.a, [x for x in a if x[1] > na - self.n_a]), (self.b, [x for x in b if x[1] > nb - self.n_b])):
+            if live:
+                state.put(live)
+            else:
+                state.clear()
         yield pd.DataFrame(out, columns=["a_id", "b_id", "direction"])
 
     def close(self) -> None:
