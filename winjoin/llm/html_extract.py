@@ -4,7 +4,7 @@ A page becomes a row of tokens: runs of words and tags, each in a context (boile
 main container, plain). A word scores the log odds of its context being content, a tag the log odds of
 its name standing inside content; both are learned from the labelled pages below with add-one smoothing,
 so words come out positive and tags mostly negative. One linear scan finds the contiguous run with the
-largest sum. Tokens of boilerplate containers inside that run are left out, blocks are split at block
+largest sum. Tokens inside boilerplate containers score nothing and are left out of that run, blocks are split at block
 tags, white space is folded and character references are decoded.
 
 Defined cases: null and empty pages and pages without words give an empty text; unclosed or crossed
@@ -37,6 +37,7 @@ _BOILER_NAME = re.compile(
     r"(?:^|[\s_-])(?:ads?|advert\w*|adsense|banner|breadcrumbs?|comments?|respond|disqus|replies|reply|cookies?|consent|gdpr|foot(?:er)?|menu|nav(?:bar|igation)?|sidebar|side|widget|promo(?:tion)?s?|sponsor(?:ed)?|related|recommended|share|sharing|social|subscribe|newsletter|sign-?up|popup|modal|overlay|notice|alert|masthead|toolbar|pagination|pager|login|search|topbar|copyright|legal|skip|hidden|outbrain|taboola)(?:$|[\s_-])",
     re.I,
 )
+_ASIDE_NAME = re.compile(r"(?:^|[\s_-])(?:comments?|reply|replies|respond|related|promo|sponsor(?:ed)?|teaser|advert\w*)(?:$|[\s_-])", re.I)
 _BOILER_ROLE = frozenset("navigation banner contentinfo complementary search dialog alert alertdialog form menu menubar toolbar".split())
 _MAIN_NAME = re.compile(r"(?:^|[\s_-])(?:article|content|post|entry|story|main)(?:$|[\s_-]|body|text)", re.I)
 
@@ -63,8 +64,8 @@ def _context(name: str, attributes: str, outer: str) -> str:
                 return "boiler"
             if key == "role" and value.lower() in _BOILER_ROLE and name not in MAIN:
                 return "boiler"
-            if key in ("class", "id") and name not in ("body", "html", *MAIN):
-                if _BOILER_NAME.search(value):
+            if key in ("class", "id") and name not in ("body", "html"):
+                if (_ASIDE_NAME if name in MAIN else _BOILER_NAME).search(value):
                     return "boiler"
                 if _MAIN_NAME.search(value) and outer == "plain":
                     outer = "main"
@@ -83,7 +84,7 @@ def tokens(page: str):
     while at < n:
         cut = page.find("<", at)
         context = stack[-1][1] if stack else "plain"
-        shown = "link" if inside_link and context != "boiler" else context
+        shown = "link" if inside_link and context == "plain" else context
         if cut < 0:
             yield "text", page[at:], shown
             return
@@ -157,10 +158,21 @@ def extract(page: str | None) -> str:
         return ""
     by_context, by_tag = weights()
     row = [*tokens(page)]
+    n = Counter()
+    for kind, value, context in row:
+        if kind == "text":
+            n[context] += len(value.split())
+    if 4 * n["main"] >= n["plain"] and n["main"]:  # a page with a main container has its content there
+        by_context = by_context | {"plain": by_context["link"]}
     best = total = 0.0
     start = first = last = -1
     for k, (kind, value, context) in enumerate(row):
-        score = len(value.split()) * by_context[context] if kind == "text" else by_tag.get(value.lstrip("/"), -0.05)
+        if context == "boiler":  # left out anyway, so its length must not cut the text around it
+            score = 0.0
+        elif kind == "text":
+            score = len(value.split()) * by_context[context]
+        else:
+            score = by_tag.get(value.lstrip("/"), -0.05)
         if total <= 0:
             total, start = 0.0, k
         total += score

@@ -52,7 +52,7 @@ MAX_TEMPLATE_WORDS = 1_000_000
 
 def _phrase_places(w: tv.Words, phrases: dict[str, str]) -> tuple[np.ndarray, np.ndarray]:
     """Start word (global index) and phrase number of every place where a phrase stands."""
-    at, which = [], []
+    at, which = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
     for n, p in enumerate(phrases):
         h = tv.hash_words([p.encode()], tv.ALNUM)[0]
         k = len(h)
