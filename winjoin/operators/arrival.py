@@ -86,3 +86,25 @@ def arrivals(spark, n: int, rate: float, pattern: str = "poisson", seed: int = 1
         return ids.withColumn("at", F.col("id") / rate)
     gaps = ids.withColumn("gap", -F.log(1 - F.rand(seed)) / rate)
     return gaps.withColumn("at", F.sum("gap").over(Window.orderBy("id").rowsBetween(Window.unboundedPreceding, 0))).drop("gap")
+
+
+def stamp_by_partition(df: DataFrame, partitions: int, order: Sequence[str] = ORDER) -> DataFrame:
+    """Numbers counted inside `partitions` groups of keys only: no global order, so count windows become
+    n / partitions tuples a group and the join is approximate (exact per group)."""
+    part = F.pmod("key", F.lit(partitions))
+    own = Window.partitionBy("part").orderBy(*order)
+    run = own.rowsBetween(Window.unboundedPreceding, 0)
+    out = df.withColumn("part", part).withColumn("seq", F.row_number().over(own).cast("long"))
+    return out.withColumn("na", F.sum(_side("A")).over(run)).withColumn("nb", F.sum(_side("B")).over(run))
+
+
+def steady_size(t: float, rate: float) -> float:
+    """Tuples that a time window of length t holds at a steady rate."""
+    return t * rate
+
+
+def sliding_aggregates(stamped: DataFrame, rows: int, t: int) -> DataFrame:
+    """Per tuple: count and sum of value over its key's last `rows` tuples and over its last t microseconds."""
+    by = Window.partitionBy("side", "key")
+    last_n, last_t = by.orderBy("seq").rowsBetween(-(rows - 1), 0), by.orderBy("t").rangeBetween(-(t - 1), 0)
+    return stamped.select("id", F.count("value").over(last_n).alias("n_rows"), F.round(F.sum("value").over(last_n), 4).alias("sum_rows"), F.count("value").over(last_t).alias("n_time"), F.round(F.sum("value").over(last_t), 4).alias("sum_time"))

@@ -12,6 +12,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..scratch import write_out
 from .structures import STRUCTURE
 
 
@@ -96,7 +97,7 @@ def calibrate(stamped: DataFrame, structures: str = "NHBT", window: int = 500, l
 
 def agreement(model: DataFrame, measured: DataFrame) -> DataFrame:
     """Winner and order agreement of model and measured cost over pairs: rank correlation, concordant share."""
-    both = model.select("pair", F.col("cost").alias("m")).join(measured.select("pair", F.col("seconds").alias("s")), "pair")
+    both = write_out(model.select("pair", F.col("cost").alias("m")).join(measured.select("pair", F.col("seconds").alias("s")), "pair"), "agreement")
     x, y = both.alias("x"), both.alias("y")
     pairs = x.join(y, F.col("x.pair") < F.col("y.pair"))  # at most sixteen rows
     tau = pairs.agg(F.avg(F.signum((F.col("x.m") - F.col("y.m")) * (F.col("x.s") - F.col("y.s")))).alias("kendall"))
