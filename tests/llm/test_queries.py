@@ -8,7 +8,10 @@ import zlib
 import numpy as np
 import pytest
 from conftest import rows
+from pyspark.sql import Window
+from pyspark.sql import functions as F
 
+from winjoin.llm import language_id
 from winjoin.llm import queries as llm
 
 ASCII = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
@@ -62,6 +65,16 @@ def test_quality_on_held_out(spark, con):
     assert got.score.between(0, 1).all()
 
 
+def test_language_sample_is_the_lowest_hashes(spark):
+    """The pre-limited ranking picks what a plain ranking of all rows picks, at sizes below and above the limit."""
+    known = spark.range(60_000).selectExpr("cast(id as string) AS id", "CASE WHEN id % 3 = 0 THEN 'rare' || (id % 600) ELSE 'hot' END AS lang")
+    known = known.union(known.where("id < '2'"))  # repeated rows
+    rank = F.row_number().over(Window.partitionBy("lang").orderBy(F.xxhash64("id"), "id"))
+    want = {tuple(r) for r in known.distinct().withColumn("rank", rank).where("rank <= 150").collect()}
+    got = [tuple(r) for r in language_id.lowest_hashes(known, 150).select("id", "lang", "rank").collect()]
+    assert len(got) == len(want) and set(got) == want
+
+
 def test_language_on_held_out(spark):
     import duckdb
 

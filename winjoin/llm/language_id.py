@@ -8,8 +8,8 @@ wins. Rejection is calibrated on sample documents kept out of the counts: the sc
 to the second language is small for the text's length, or when the cross-entropy lies beyond what
 documents of that language show.
 
-Fitting takes at most `per_language` labelled documents a language, in hash order of their ids;
-prediction reads whole texts.
+Fitting takes at most `per_language` labelled documents a language, in hash order of their ids (a row
+without an id isn't fitted on); prediction reads whole texts.
 
 Defined cases: null texts and texts without a letter give `und` with score 0; letters never seen in
 training share one symbol; null langs are not learned from; without any labelled document everything is
@@ -166,13 +166,25 @@ class KneserNey:
         return [self.langs[b] if c else "und" for b, c in zip(best.tolist(), n.tolist(), strict=True)], score, n
 
 
+def lowest_hashes(known: DataFrame, per_language: int) -> DataFrame:
+    """The `per_language` ids of lowest hash in each language, as id, lang, rank.
+
+    A language of n rows first keeps the hashes below 8 * per_language / n of their range, so the ranking
+    sorts a few thousand rows a language whatever n is. Rows of a repeated id count once in the ranking; where
+    most rows repeat ids, a language may get fewer."""
+    sizes = runtime.broadcast_if_small(runtime.materialise(known.groupBy("lang").agg(F.count(F.lit(1)).alias("n")), "sizes"))
+    place = (F.xxhash64("id").cast("double") + F.lit(2.0**63)) / F.lit(2.0**64)
+    low = known.join(sizes, "lang").where(place * F.col("n") < 8 * per_language).select("id", "lang").distinct()
+    rank = F.row_number().over(Window.partitionBy("lang").orderBy(F.xxhash64("id"), "id"))
+    return low.withColumn("rank", rank).where(F.col("rank") <= per_language)
+
+
 def fit_language_models(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", held_out: tuple[int, int] = (5, 0), order: int = ORDER, per_language: int = PER_LANGUAGE) -> KneserNey | None:
     """Counts on executors over a bounded sample; the driver gets the n-gram counts of that sample only."""
     runtime.bound_batches(docs.sparkSession)
-    known = docs.where(F.col(lang_col).isNotNull() & F.col(text_col).isNotNull() & ~runtime.in_fold(id_col, *held_out))
+    known = docs.where(F.col(id_col).isNotNull() & F.col(lang_col).isNotNull() & F.col(text_col).isNotNull() & ~runtime.in_fold(id_col, *held_out))
     known = known.select(F.col(id_col).cast("string").alias("id"), F.col(lang_col).cast("string").alias("lang"))
-    rank = F.row_number().over(Window.partitionBy("lang").orderBy(F.xxhash64("id"), "id"))
-    picked = runtime.materialise(known.withColumn("rank", rank).where(F.col("rank") <= per_language).dropDuplicates(["id", "lang"]), "picked")
+    picked = runtime.materialise(lowest_hashes(known, per_language), "picked")
     texts = docs.select(F.col(id_col).cast("string").alias("id"), F.col(lang_col).cast("string").alias("lang"), F.col(text_col).cast("binary").alias("text"))
     sample = runtime.materialise(texts.join(F.broadcast(picked), ["id", "lang"]), "sample")
 
