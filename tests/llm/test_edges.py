@@ -39,6 +39,18 @@ def test_substring(spark, docs, none):
     assert substring_dedup.find_repeats(none).count() == 0 and substring_dedup.cut_repeats(none).count() == 0
 
 
+def test_substring_loops(spark):
+    """A word, a pair of words or a line over and over repeats like any other passage."""
+    line = "every item in this long line differs from all others that stand in it twice"
+    loops = ["spam " * 200, "to and " * 150, (line + " ") * 12]
+    data = [(2 * n + side, f"start{n}{side} one{side} two{side} " + t + f"end{n}{side}") for n, t in enumerate(loops) for side in (0, 1)]
+    got = substring_dedup.find_repeats(spark.createDataFrame(data, "doc_id long, text string")).collect()
+    for n, t in enumerate(loops):
+        covered = {w for r in got if (r["doc_id"], r["other_id"]) == (2 * n + 1, 2 * n) for w in range(r["from_word"], r["to_word"])}
+        assert len(covered & set(range(3, 3 + len(t.split())))) >= 0.9 * len(t.split())
+    assert {(r["doc_id"], r["other_id"]) for r in got} == {(1, 0), (3, 2), (5, 4)}
+
+
 def test_near_duplicates(docs, none):
     got = by_id(superminhash.near_duplicates(docs))
     assert got[1]["n_shingles"] == 0 and got[1]["kept"] and got[2]["component_id"] == 2
