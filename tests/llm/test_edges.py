@@ -51,6 +51,17 @@ def test_substring_loops(spark):
     assert {(r["doc_id"], r["other_id"]) for r in got} == {(1, 0), (3, 2), (5, 4)}
 
 
+@pytest.mark.parametrize(("between", "other"), [(60, 60), (70, 70), (100, 100), (150, 150), (80, 0), (0, 150), (60, 100)])
+def test_substring_two_passages_close_together(spark, between, other):
+    """Two exact passages of 100 words are both found, whatever stands between them in either text."""
+    one, two = (" ".join(f"{p}{i}" for i in range(100)) for p in ("one", "two"))
+    text = lambda side, n: f"head{side} " + one + " " + " ".join(f"mid{side}x{i}" for i in range(n)) + " " + two + f" tail{side}"
+    got = substring_dedup.find_repeats(spark.createDataFrame([(1, text("a", between)), (2, text("b", other))], "doc_id long, text string")).collect()
+    covered = {w for r in got for w in range(r["from_word"], r["to_word"])}
+    assert {*range(1, 101), *range(101 + other, 201 + other)} <= covered
+    assert all((r["doc_id"], r["other_id"]) == (2, 1) and r["similarity"] >= 0.8 for r in got)
+
+
 def test_near_duplicates(docs, none):
     got = by_id(superminhash.near_duplicates(docs))
     assert got[1]["n_shingles"] == 0 and got[1]["kept"] and got[2]["component_id"] == 2
