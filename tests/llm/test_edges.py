@@ -170,6 +170,23 @@ def test_licenses(spark, docs, none):
     assert license_scan.scan_licenses(docs).count() == len(DATA) and license_scan.scan_licenses(none).count() == 0
 
 
+def test_licenses_verify_words(spark):
+    """Words decide: a notice isn't that of a sibling license, an insertion doesn't part a quotation, shuffled words aren't one."""
+    bsd, mit = (license_scan.TEMPLATES[n, "text"].split() for n in ("bsd", "mit"))
+    insert = lambda t, n: " ".join(t[:12] + [f"new{i}" for i in range(n)] + t[12:])
+    shuffled = " ".join(w for i in range(len(mit) - 4, -1, -4) for w in mit[i : i + 4])
+    cases = [
+        ("this is under the terms of the gnu general public license and more", "gpl"), ("it is under the terms of the gnu lesser general public license", "gpl,lgpl"),
+        ("it is under the terms of the gnu affero general public license", "agpl,gpl"), ("licensed under cc by nc 4 0", "cc-by-nc"), ("licensed under cc by 4 0", "cc-by"),
+        ("x " + insert(bsd, 8) + " y", "bsd"), (" ".join(bsd) + " " + " ".join(bsd), "bsd"), (shuffled, ""), ("lesser " * 3 + "under the terms of the gnu general public license", "gpl"),
+    ]
+    got = by_id(license_scan.scan_licenses(spark.createDataFrame([(i, t) for i, (t, _) in enumerate(cases)], "doc_id long, text string")))
+    assert [got[i]["labels"] for i in range(len(cases))] == [c[1] for c in cases]
+    n = len(bsd)
+    assert [(r["from"], r["to"], r["share"]) for r in got[5]["spans"]] == [(1, n + 9, 1.0)]
+    assert [(r["from"], r["to"], r["share"]) for r in got[6]["spans"]] == [(0, n, 1.0), (n, 2 * n, 1.0)]
+
+
 def test_language_model(docs, none):
     got = brown_lm.score_texts(docs).collect()
     assert len(got) == len(DATA)

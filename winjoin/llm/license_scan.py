@@ -3,8 +3,11 @@
 Rolling hashes of k words of every text meet the templates' hashes in a Spark join. A match at text
 word p and template word t lies on diagonal p - t; matches of one template vote for their diagonal, runs
 of votes on neighbouring diagonals (edits shift a quotation by a word or two) merge, and a run becomes
-a span when it covers enough of the template. Verification compares words, not hashes: the share of
-template words found in order on the merged diagonals.
+a candidate. Verification goes back to the words of the text: those around a candidate, as many as twice
+the template has, are aligned with the template's words in order, so runs that a long insertion parts join
+again. A span is a quotation when enough of the template's words are in it in order, among them those that
+tell the template from one of another label that holds nearly all of it ("lesser" from the plain notice).
+A span whose words all belong to a larger span of another label goes ("cc by" inside "cc by nc").
 
 Templates are fixed texts shipped here, so their broadcast has a fixed size; `MAX_TEMPLATE_WORDS`
 guards templates that a caller passes. Short base phrases are counted exactly, word by word.
@@ -69,6 +72,81 @@ def _phrase_places(w: tv.Words, phrases: dict[str, str]) -> tuple[np.ndarray, np
     return at[order], which[order]
 
 
+def align(words: list[int], masks: dict[int, int], n: int) -> list[int]:
+    """Columns of an in-order alignment of words with a template of n words: bit rows, a clear bit ends one more match.
+
+    masks: template positions of each word as bits. Row i answers for the first i words."""
+    full = (1 << n) - 1
+    v, out = full, [full]
+    for w in words:
+        u = v & masks.get(w, 0)
+        v = ((v + u) | (v - u)) & full
+        out.append(v)
+    return out
+
+
+def _best_end(rows: list[int], n: int) -> int:
+    """Number of words after which matches less a fifth of the words peak."""
+    return max(range(len(rows)), key=lambda i: (n - rows[i].bit_count() - 0.2 * i, -i))
+
+
+def quotation(words: list[int], template: list[int]) -> tuple[list[int], list[int]]:
+    """Places in words and in the template of the best quotation's aligned words; both ascend."""
+    n = len(template)
+    ahead: dict[int, int] = {}
+    behind: dict[int, int] = {}
+    for i, w in enumerate(template):
+        ahead[w] = ahead.get(w, 0) | 1 << i
+        behind[w] = behind.get(w, 0) | 1 << (n - 1 - i)
+    if sum(w in ahead for w in words) == 0:
+        return [], []
+    end = _best_end(align(words, ahead, n), n)
+    start = end - _best_end(align(words[:end][::-1], behind, n), n)
+    rows = align(words[start:end], ahead, n)
+    at, t, i, j = [], [], end - start, n
+    while i and j:
+        low = (1 << j) - 1
+        if (rows[i] & low).bit_count() == (rows[i - 1] & low).bit_count():
+            i -= 1
+        elif rows[i] >> (j - 1) & 1:
+            j -= 1
+        else:
+            i, j = i - 1, j - 1
+            at.append(start + i)
+            t.append(j)
+    return at[::-1], t[::-1]
+
+
+def distinguishing(names: list[tuple[str, str]], words: list[list[int]], coverage: float) -> list[set[int]]:
+    """Places of each template's words that a template of another label lacks, where that one would pass for it."""
+    out: list[set[int]] = [set() for _ in names]
+    for a, x in enumerate(words):
+        for b, y in enumerate(words):
+            if names[a][0] != names[b][0] and len(quotation(y, x)[1]) >= coverage * len(x):
+                out[a] |= {i for i, w in enumerate(x) if w not in set(y)}
+    return out
+
+
+def verified(cands: list[tuple[int, list[tuple[int, int]]]], near: dict[int, int], words: list[list[int]], needed: list[set[int]], names: list[tuple[str, str]], coverage: float) -> list[tuple[int, int, str, float]]:
+    """Quotations (from, to, label, share) of one text. cands: template and (text, template) places, most votes first; near: words by place."""
+    own: list[tuple[int, frozenset[int], float]] = []
+    taken: dict[int, list[tuple[int, int]]] = {}
+    for n, hits in cands:
+        size, spans = len(words[n]), taken.setdefault(n, [])
+        for p, t in sorted(hits):
+            if any(a <= p < b for a, b in spans):
+                continue
+            lo = max([0, p - 2 * t, *[b for _, b in spans if b <= p]])
+            hi = min([p + 2 * (size - t), *[a for a, _ in spans if a > p]])
+            places = [i for i in range(lo, hi) if i in near]
+            at, found = quotation([near[i] for i in places], words[n])
+            if len(at) >= coverage * size and needed[n] <= set(found) and places[at[-1]] - places[at[0]] < 2 * size:
+                spans.append((places[at[0]], places[at[-1]] + 1))
+                own.append((n, frozenset(places[i] for i in at), len(at) / size))
+    out = [(min(at), max(at) + 1, names[n][0], share) for n, at, share in own if not any(names[m][0] != names[n][0] and at < more for m, more, _ in own)]
+    return sorted(out)
+
+
 def scan_licenses(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", templates: dict[tuple[str, str], str] = TEMPLATES, phrases: dict[str, str] = BASE_PHRASES, k: int = 3, slack: int = 3, coverage: float = 0.75) -> DataFrame:
     """One row a document: words, base places, base labels, all labels, verified spans, score."""
     spark = docs.sparkSession
@@ -86,6 +164,9 @@ def scan_licenses(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     known = np.unique(np.concatenate(keys))
     table = spark.createDataFrame(rows, "gram long, template int, t_pos int, t_len int")
     labels = [*phrases.values()]
+    reach = 2 * max(map(len, hashes), default=0)
+    words = [h.tolist() for h in hashes]
+    needed = distinguishing(names, words, coverage)
 
     def run(batches):
         for b in batches:
@@ -106,33 +187,52 @@ def scan_licenses(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
                 for d, n in zip(own.tolist(), which.tolist(), strict=True):
                     found[d].add(labels[n])
                 matches = np.bincount(docs_of, minlength=j - i)
+                # words within reach of a match, by a running count of the reaches that are open
+                open_ = np.zeros(len(w.hash) + 1, np.int64)
+                np.add.at(open_, np.maximum(at - reach, w.first[docs_of]), 1)
+                np.add.at(open_, np.minimum(at + reach, w.first[docs_of + 1]), -1)
+                near = np.flatnonzero(np.cumsum(open_[:-1]) > 0)
+                near_words = pa.StructArray.from_arrays([pa.array((near - w.first[w.doc[near]]).astype(np.int32)), pa.array(w.hash[near].view(np.int64))], ["pos", "word"])
                 yield pa.RecordBatch.from_arrays(
                     [
                         b.column("row")[i:j], b.column("doc_id")[i:j], pa.array(w.counts), pa.array(n_base), pa.array(first, mask=first < 0), pa.array(last, mask=last < 0),
                         pa.array([",".join(sorted(f)) for f in found]),
                         tv.ragged(pa.StructArray.from_arrays([pa.array(g.view(np.int64)), pa.array(pos.astype(np.int32))], ["gram", "pos"]), matches),
+                        tv.ragged(near_words, np.bincount(w.doc[near], minlength=j - i)),
                     ],
-                    names=["row", "doc_id", "n_words", "n_base", "first_word", "last_word", "base_labels", "grams"],
+                    names=["row", "doc_id", "n_words", "n_base", "first_word", "last_word", "base_labels", "grams", "near"],
                 )
 
     slim = docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col).alias("doc_id"), F.col(text_col).cast("binary").alias("text"))
     id_type = slim.schema["doc_id"].dataType.simpleString()
-    base = slim.mapInArrow(run, f"row long, doc_id {id_type}, n_words long, n_base long, first_word long, last_word long, base_labels string, grams array<struct<gram:long,pos:int>>")
-    keep = ["row", "doc_id", "n_words", "n_base", "first_word", "last_word", "base_labels"]
-    votes = base.select(*keep, F.explode_outer("grams").alias("m")).join(F.broadcast(table), F.col("m.gram") == F.col("gram"), "left")
-    votes = votes.select(*keep, "template", "t_pos", "t_len", F.col("m.pos").alias("pos"), (F.col("m.pos") - F.col("t_pos")).alias("diagonal"))
+    # written out, so that the row numbers that the two uses join by are the same
+    base = runtime.materialise(slim.mapInArrow(run, f"row long, doc_id {id_type}, n_words long, n_base long, first_word long, last_word long, base_labels string, grams array<struct<gram:long,pos:int>>, near array<struct<pos:int,word:long>>"), "licenses")
+    votes = base.select("row", F.explode("grams").alias("m")).join(F.broadcast(table), F.col("m.gram") == F.col("gram"))
+    votes = votes.select("row", "template", F.struct(F.col("m.pos").alias("pos"), "t_pos").alias("hit"), (F.col("m.pos") - F.col("t_pos")).alias("diagonal"))
     # votes of one diagonal, then runs of neighbouring diagonals of one document and template
-    diag = votes.groupBy(*keep, "template", "t_len", "diagonal").agg(F.collect_set("t_pos").alias("t_hits"), F.min("pos").alias("p0"), F.max("pos").alias("p1"))
-    near = Window.partitionBy("row", "template").orderBy("diagonal")
-    diag = diag.withColumn("new", (F.col("diagonal") - F.lag("diagonal").over(near) > slack).cast("int")).withColumn("band", F.sum(F.coalesce("new", F.lit(0))).over(near))
-    runs = diag.groupBy(*keep, "template", "t_len", "band").agg(F.array_distinct(F.flatten(F.collect_list("t_hits"))).alias("t_hits"), F.min("p0").alias("p0"), F.max("p1").alias("p1"))
-    # each k-gram that voted vouches for its k template words
-    words = F.array_distinct(F.flatten(F.transform("t_hits", lambda t: F.sequence(t, t + (k - 1)))))
-    runs = runs.withColumn("share", F.coalesce(F.size(words) / F.col("t_len"), F.lit(0.0)))
-    label = F.element_at(F.array(*[F.lit(n[0]) for n in names]), F.col("template") + 1)
-    good = (F.col("share") >= coverage) & F.col("template").isNotNull()
-    span = F.struct(F.col("p0").cast("long").alias("from"), (F.col("p1") + k).cast("long").alias("to"), label.alias("label"), F.col("share"))
-    out = runs.groupBy(*keep).agg(F.sort_array(F.collect_list(F.when(good, span))).alias("spans"), F.coalesce(F.max(F.when(good, F.col("share"))), F.lit(0.0)).alias("best"))
+    diag = votes.groupBy("row", "template", "diagonal").agg(F.collect_list("hit").alias("hits"))
+    by_diagonal = Window.partitionBy("row", "template").orderBy("diagonal")
+    diag = diag.withColumn("new", (F.col("diagonal") - F.lag("diagonal").over(by_diagonal) > slack).cast("int")).withColumn("band", F.sum(F.coalesce("new", F.lit(0))).over(by_diagonal))
+    runs = diag.groupBy("row", "template", "band").agg(F.flatten(F.collect_list("hits")).alias("hits"))
+    cands = runs.groupBy("row").agg(F.collect_list(F.struct("template", "hits")).alias("cands")).join(base.where(F.size("grams") > 0).select("row", "near"), "row")
+
+    def verify(batches):
+        for b in batches:
+            out = []
+            for cand, near in zip(b.column("cands"), b.column("near"), strict=True):
+                flat = near.values
+                place = dict(zip(flat.field("pos").to_pylist(), flat.field("word").to_numpy(zero_copy_only=False).view(np.uint64).tolist(), strict=True))
+                runs = [(c["template"], [(h["pos"], h["t_pos"]) for h in c["hits"]]) for c in cand.as_py()]
+                runs.sort(key=lambda c: (-len(c[1]), c[0], min(c[1])))
+                out.append([{"from": x, "to": y, "label": n, "share": q} for x, y, n, q in verified(runs, place, words, needed, names, coverage)])
+            kind = pa.list_(pa.struct([("from", pa.int64()), ("to", pa.int64()), ("label", pa.string()), ("share", pa.float64())]))
+            yield pa.RecordBatch.from_arrays([b.column("row"), pa.array(out, kind)], names=["row", "spans"])
+
+    spans = "array<struct<from:long,to:long,label:string,share:double>>"
+    found = cands.select("row", "cands", "near").mapInArrow(verify, f"row long, spans {spans}")
+    keep = ["doc_id", "n_words", "n_base", "first_word", "last_word", "base_labels"]
+    out = base.select("row", *keep).join(found, "row", "left").select(*keep, F.coalesce("spans", F.array().cast(spans)).alias("spans"))
+    out = out.withColumn("best", F.coalesce(F.array_max("spans.share"), F.lit(0.0)))
     base_set = F.when(F.col("base_labels") == "", F.array().cast("array<string>")).otherwise(F.split("base_labels", ","))
     all_labels = F.array_join(F.array_sort(F.array_union(base_set, F.col("spans.label"))), ",")
     score = F.when(F.col("n_base") > 0, F.greatest(F.col("best"), F.lit(0.9))).otherwise(F.col("best"))
