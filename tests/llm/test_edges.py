@@ -62,6 +62,22 @@ def test_substring_two_passages_close_together(spark, between, other):
     assert all((r["doc_id"], r["other_id"]) == (2, 1) and r["similarity"] >= 0.8 for r in got)
 
 
+@pytest.mark.parametrize("similarity", [0.82, 0.85, 0.9, 0.95])
+def test_substring_fuzzy_copies(spark, similarity):
+    """Planted copies of 100 words, edited evenly or at random places down to the declared similarity, are found."""
+    import random
+
+    r, data, n, count = random.Random(1), [], 100, 40
+    for c in range(count):
+        words, edits = [f"p{c}w{i}" for i in range(n)], round(n * (1 - similarity))
+        at = {i * n // edits + 2 for i in range(edits)} if c % 2 else set(r.sample(range(n), edits))
+        copy = [f"new{c}x{i}" if i in at else w for i, w in enumerate(words)]
+        data += [(2 * c + side, " ".join([f"pre{c}s{side}n{i}" for i in range(30)] + t + [f"post{c}s{side}n{i}" for i in range(30)])) for side, t in enumerate((words, copy))]
+    got = substring_dedup.find_repeats(spark.createDataFrame(data, "doc_id long, text string")).collect()
+    assert all(x["doc_id"] == x["other_id"] + 1 and x["similarity"] >= 0.8 for x in got)
+    assert len({x["doc_id"] for x in got}) >= 0.95 * count
+
+
 def test_near_duplicates(docs, none):
     got = by_id(superminhash.near_duplicates(docs))
     assert got[1]["n_shingles"] == 0 and got[1]["kept"] and got[2]["component_id"] == 2
