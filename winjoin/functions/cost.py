@@ -15,8 +15,9 @@ from pyspark.sql import functions as F
 # Fitted weights of one search and one update touch for each structure
 PUBLISHED_WEIGHTS = {"N": (3e-4, 1e-4), "H": (5.5e-4, 7.8e-4), "B": (2.6e-4, 2.6e-4), "T": (2.6e-4, 2.7e-4)}
 PUBLISHED_PAIRS = ("HH", "TT", "HT", "TH", "HN", "NH", "TN", "NT")
-#: Relative memory of structures at bucket 10 and tree order 50.
-MEMORY = {"T": 1.0, "H": 1.05, "B": 1.10, "N": 0.95}
+#: Published memory of structures relative to the T-tree, at bucket 10 and tree order 50; the buffer, for which no
+#: figure is published, holds its tuples and no index and counts as the T-tree here.
+MEMORY = {"T": 1.0, "H": 1.05, "B": 1.10, "N": 1.0}
 
 
 def ceil_log2(x: str) -> str:
@@ -175,5 +176,16 @@ def saturation_rate(code: str, w: int, probe_share: float, capacity: float = 1.0
     return capacity / (probe_share * search * s + (1 - probe_share) * update * u)
 
 
+def is_feasible(la: float, lb: float, mu: float) -> bool:
+    """Whether the service rate keeps up with both streams."""
+    return la + lb < mu
+
+
 def memory_units(code: str, w: float) -> float:
     return MEMORY[code] * w
+
+
+def fit_quality(loads: pd.Series, seconds: pd.Series) -> float:
+    """Share of the variance of seconds that the line through the origin explains."""
+    left = ((seconds - fit_weight(loads, seconds) * loads) ** 2).sum()
+    return float(1 - left / max(((seconds - seconds.mean()) ** 2).sum(), 1e-30))

@@ -35,10 +35,21 @@ def output_rate(sigma: float, la: float, lb: float, win_a: float, win_b: float)
     return sigma * (la * win_b + lb * win_a)
 
 
-def measured_output(pairs: DataFrame, unit: int, warm_ticks: int, n_ticks: int) -> DataFrame:
-    """Average pairs a unit of time after warm-up, by the later tuple's unit."""
-    ticked = pairs.withColumn("tick", F.expr(f"(p_seq - 1) div {unit}")).where(f"tick >= {warm_ticks} and tick < {n_ticks}")
-    return ticked.agg(F.round(F.count(F.lit(1)) / (n_ticks - warm_ticks), 6).alias("rate"))
+def measured_output(pairs: DataFrame, stamped: DataFrame, unit: int, warm_ticks: int) -> DataFrame:
+    """Average pairs in a full unit of time after warm-up, by the later tuple's unit, and how many units that are.
+
+    A stream that ends before its warm-up has no such unit: rate is null."""
+    ticks = stamped.agg(F.expr(f"coalesce(max(seq), 0) div {unit}").alias("ticks"))
+    counted = pairs.withColumn("tick", F.expr(f"(p_seq - 1) div {unit}")).join(F.broadcast(ticks), F.col("tick") < F.col("ticks"))
+    n = counted.where(F.col("tick") >= warm_ticks).agg(F.count(F.lit(1)).alias("n"))
+    units = F.greatest(F.col("ticks") - warm_ticks, F.lit(0))
+    return n.join(ticks).select(F.round(F.col("n") / F.nullif(units, F.lit(0)), 6).alias("rate"), units.alias("units"))
+
+
+def join_selectivity(stamped: DataFrame, n_a: int, n_b: int) -> DataFrame:
+    """One row: 1 / distinct keys of each window, averaged over the sliding window, and the smaller of both."""
+    a, b = (distinct_in_window(stamped, s, n).select((1 / F.col("avg_distinct")).alias(f"sigma_{s.lower()}")) for s, n in (("A", n_a), ("B", n_b)))
+    return a.join(b).select(*[F.round(c, 9).alias(c) for c in ("sigma_a", "sigma_b")], F.round(F.least("sigma_a", "sigma_b"), 9).alias("sigma"))
 
 
 def match_probability(stamped: DataFrame) -> DataFrame:

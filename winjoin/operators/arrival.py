@@ -12,6 +12,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..scratch import write_out
+from ..spec import PhysicalWindow
 
 ORDER = ("t", "id")
 
@@ -26,20 +27,47 @@ def stamp(df: DataFrame, order: Sequence[str] = ORDER) -> DataFrame:
     return df.withColumn("seq", F.row_number().over(Window.orderBy(*order)).cast("long")).withColumn("na", F.sum(_side("A")).over(w)).withColumn("nb", F.sum(_side("B")).over(w))
 
 
+def _tagged(df: DataFrame, order: Sequence[str], partitions: int | None) -> DataFrame:
+    """Rows range-partitioned by the order with their partition's number, written out.
+
+    Range bounds are sampled and a recomputation may move them, so what follows reads the written rows."""
+    ranged = df.repartitionByRange(partitions, *order) if partitions else df.repartitionByRange(*order)
+    return write_out(ranged.withColumn("part", F.spark_partition_id()), "ranged")
+
+
 def stamp_distributed(df: DataFrame, order: Sequence[str] = ORDER, partitions: int | None = None) -> DataFrame:
     """The same numbers with range partitions ordered apart and shifted by the counts of those before them.
 
-    The tagged rows are written first, since range bounds are sampled and a recomputation may move them."""
-    ranged = df.repartitionByRange(partitions, *order) if partitions else df.repartitionByRange(*order)
-    tagged = write_out(ranged.withColumn("part", F.spark_partition_id()), "ranged")
-    counts = tagged.groupBy("part").agg(F.count(F.lit(1)).alias("n"), F.sum(_side("A")).alias("a"), F.sum(_side("B")).alias("b"))
+    The stamped rows are written once: a join reads them four times (two sides, two directions) and would
+    else number them four times."""
+    tagged = _tagged(df, order, partitions)
+    counts = tagged.groupBy("part").agg(F.count(F.lit(1)).alias("n"), F.sum(_side("A")).alias("a"))
     before = Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)  # one row a partition
-    shifts = counts.select("part", *[F.coalesce(F.sum(c).over(before), F.lit(0)).alias(f"{c}0") for c in "nab"])
-    own = Window.partitionBy("part").orderBy(*order)
-    run = own.rowsBetween(Window.unboundedPreceding, 0)
+    shifts = counts.select("part", *[F.coalesce(F.sum(c).over(before), F.lit(0)).alias(f"{c}0") for c in "na"])
+    own = Window.partitionBy("part").orderBy(*order).rowsBetween(Window.unboundedPreceding, 0)
     out = tagged.join(F.broadcast(shifts), "part")
-    out = out.withColumn("seq", F.row_number().over(own) + F.col("n0")).withColumn("na", F.sum(_side("A")).over(run) + F.col("a0")).withColumn("nb", F.sum(_side("B")).over(run) + F.col("b0"))
-    return out.drop("part", "n0", "a0", "b0")
+    out = out.withColumn("seq", F.count(F.lit(1)).over(own) + F.col("n0")).withColumn("na", F.sum(_side("A")).over(own) + F.col("a0"))
+    return write_out(out.withColumn("nb", F.col("seq") - F.col("na")).drop("part", "n0", "a0"), "stamped")
+
+
+def in_time(df: DataFrame, accepted: Sequence[str], lateness: int, time: str = "t", partitions: int | None = None) -> DataFrame:
+    """Rows that a watermark admits: of those accepted earlier, none is more than `lateness` younger.
+
+    accepted: columns of the acceptance order. The running maximum is taken inside range partitions and
+    lifted by the maximum of the partitions before."""
+    tagged = _tagged(df, accepted, partitions)
+    tops = tagged.groupBy("part").agg(F.max(time).alias("top"))
+    before = Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)  # one row a partition
+    tops = tops.select("part", F.max("top").over(before).alias("top0"))
+    own = Window.partitionBy("part").orderBy(*accepted).rowsBetween(Window.unboundedPreceding, -1)
+    seen = F.greatest(F.max(time).over(own), F.col("top0"))
+    out = tagged.join(F.broadcast(tops), "part").withColumn("newest", seen)
+    return out.where(F.col("newest").isNull() | (F.col(time) >= F.col("newest") - lateness)).drop("part", "top0", "newest")
+
+
+def stamp_generated(df: DataFrame, accepted: Sequence[str], lateness: int, order: Sequence[str] = ORDER) -> DataFrame:
+    """Numbers by generation time: rows come in acceptance order, too late ones go, the rest is numbered by its clock."""
+    return stamp_distributed(in_time(df, accepted, lateness, order[0]), order)
 
 
 def with_tick(stamped: DataFrame, unit: int) -> DataFrame:
@@ -108,3 +136,16 @@ def sliding_aggregates(stamped: DataFrame, rows: int, t: int) -> DataFrame:
     by = Window.partitionBy("side", "key")
     last_n, last_t = by.orderBy("seq").rowsBetween(-(rows - 1), 0), by.orderBy("t").rangeBetween(-(t - 1), 0)
     return stamped.select("id", F.count("value").over(last_n).alias("n_rows"), F.round(F.sum("value").over(last_n), 4).alias("sum_rows"), F.count("value").over(last_t).alias("n_time"), F.round(F.sum("value").over(last_t), 4).alias("sum_time"))
+
+
+def truncated(window: PhysicalWindow, n_a: float, n_b: float) -> PhysicalWindow:
+    """The window cut to its most recent tuples: what an allocation of n_a and n_b tuples can hold."""
+    return PhysicalWindow(max(1, min(window.n_a, round(n_a))), max(1, min(window.n_b, round(n_b))))
+
+
+def live_sizes(stamped: DataFrame, t: int) -> DataFrame:
+    """By side: average live tuples of a time window over its tuples' arrivals, beside t times the rate."""
+    w = Window.partitionBy("side").orderBy("t").rangeBetween(-(t - 1), 0)
+    rows = stamped.withColumn("live", F.count(F.lit(1)).over(w))
+    out = rows.groupBy("side").agg(F.avg("live").alias("live"), ((F.count(F.lit(1)) - 1) / (F.max("t") - F.min("t")) * t).alias("steady"))
+    return out.select("side", F.round("live", 6).alias("live"), F.round("steady", 6).alias("steady"))

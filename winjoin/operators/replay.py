@@ -9,16 +9,21 @@ from __future__ import annotations
 import time
 
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..scratch import write_out
 from .structures import STRUCTURE
 
 
+def sized(code: str, window: int, bucket_size: int = 10, **options):
+    """A structure for a window of so many tuples: its hash directory has window / bucket_size buckets."""
+    return STRUCTURE[code](n_buckets=options.pop("n_buckets", None) or max(1, window // bucket_size), **options)
+
+
 def replay(rows: pd.DataFrame, pair: str, n_a: int, n_b: int, **options) -> tuple[list[tuple], dict]:
     """Pairs (a_id, b_id, direction) and touches by structure and operation of one stamped frame."""
-    windows = {"A": STRUCTURE[pair[0]](**options), "B": STRUCTURE[pair[1]](**options)}
+    windows = {"A": sized(pair[0], n_a, **options), "B": sized(pair[1], n_b, **options)}
     limit, ids, out = {"A": n_a, "B": n_b}, {}, []
     below = float("-inf") if pd.api.types.is_numeric_dtype(rows["key"]) else ""
     for side, id_, key, seq in rows.sort_values("seq")[["side", "id", "key", "seq"]].itertuples(index=False):
@@ -44,10 +49,11 @@ def replay_join(stamped: DataFrame, pair: str, n_a: int, n_b: int, by: str | Non
     return g.groupBy("g").applyInPandas(run, "a_id long, b_id long, direction string")
 
 
-def replay_costs(stamped: DataFrame, pairs: list[str], n_a: int, n_b: int, **options) -> DataFrame:
-    """pair, seconds, touches of probes and upkeep, slots: one group, thus one task, for each pair of structures."""
-    codes = stamped.sparkSession.createDataFrame([(p,) for p in pairs], "pair string")
-    g = stamped.select("side", "id", "key", "seq").join(F.broadcast(codes))  # a copy of the stream for each pair
+def replay_costs(stamped: DataFrame, pairs: list[str], n_a: int, n_b: int, repeat: int = 1, **options) -> DataFrame:
+    """pair, median seconds of `repeat` runs, touches of probes and upkeep, slots: one task for each pair and run."""
+    spark = stamped.sparkSession
+    codes = spark.createDataFrame([(p, i) for p in pairs for i in range(repeat)], "pair string, run int")
+    g = stamped.select("side", "id", "key", "seq").join(F.broadcast(codes))  # a copy of the stream for each run
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         began = time.perf_counter()
@@ -57,49 +63,82 @@ def replay_costs(stamped: DataFrame, pairs: list[str], n_a: int, n_b: int, **opt
         upkeep = sum(t["insert"] + t["expire"] for t in touched.values())
         return pd.DataFrame([(pdf["pair"].iloc[0], len(out), spent, probe, upkeep, sum(t["slots"] for t in touched.values()))], columns=["pair", "n_pairs", "seconds", "probe_touches", "upkeep_touches", "slots"])
 
-    return g.groupBy("pair").applyInPandas(run, "pair string, n_pairs long, seconds double, probe_touches long, upkeep_touches long, slots long")
+    runs = g.groupBy("pair", "run").applyInPandas(run, "pair string, n_pairs long, seconds double, probe_touches long, upkeep_touches long, slots long")
+    same = ("n_pairs", "probe_touches", "upkeep_touches", "slots")  # equal in every run
+    return runs.groupBy("pair").agg(F.median("seconds").alias("seconds"), F.count(F.lit(1)).alias("runs"), *[F.max(c).alias(c) for c in same])
+
 
+def sampled_keys(stamped: DataFrame, n: int) -> list:
+    """n keys drawn from the whole stream: of the rows that a hash deals to each of n slots, the one with the least hash."""
+    slot, order = F.pmod(F.xxhash64("seq"), F.lit(n)), F.xxhash64("seq", F.lit(1))
+    picked = stamped.where("key IS NOT NULL").groupBy(slot.alias("slot")).agg(F.min_by("key", order).alias("key"))
+    return [r["key"] for r in picked.orderBy("slot").collect()]
 
-def calibrate(stamped: DataFrame, structures: str = "NHBT", window: int = 500, loads: int = 20, tuples: int = 200) -> DataFrame:
+
+def calibrate(stamped: DataFrame, structures: str = "NHBT", window: int = 500, loads: int = 20, rate: int = 5, seconds: int = 60, repeat: int = 1) -> DataFrame:
     """Seconds for one touch of a search and of an update, fitted through the origin over search-only and update-only runs.
 
-    Run i of a structure works through i * tuples operations on a filled window; each run is one group."""
+    Load i is `seconds` units' worth of tuples at a rate of i * rate a unit, worked through without pauses on a
+    filled window; the least of `repeat` times counts. points and quality (explained variance) tell how well the line fits."""
     from ..functions import cost
 
     spark = stamped.sparkSession
-    keys = [r["key"] for r in stamped.orderBy("seq").limit(window + loads * tuples).select("key").collect()]
-    shared = spark.sparkContext.broadcast(keys)
+    shared = spark.sparkContext.broadcast(sampled_keys(stamped, window + loads * rate * seconds))
     runs = spark.createDataFrame([(c, op, i) for c in structures for op in ("search", "update") for i in range(1, loads + 1)], "structure string, op string, load int")
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        out = []
+        out, keys = [], shared.value
         for c, op, load in pdf[["structure", "op", "load"]].itertuples(index=False):
-            w, keys = STRUCTURE[c](), shared.value
-            for s in range(window):
-                w.insert(s, keys[s % len(keys)])
-            start = dict(w.touches)
-            began = time.perf_counter()
-            for i in range(load * tuples):
-                key = keys[(window + i) % len(keys)]
-                if op == "search":
-                    w.probe(key)
-                else:
-                    w.insert(window + i, key)
-                    w.expire()
-            spent = time.perf_counter() - began
-            out.append((c, op, float(sum(w.touches.values()) - sum(start.values())), spent))
+            best = float("inf")
+            for _ in range(repeat):
+                w = sized(c, window)
+                for s in range(window):
+                    w.insert(s, keys[s % len(keys)])
+                start = dict(w.touches)
+                began = time.perf_counter()
+                for i in range(window, window + load * rate * seconds):
+                    if op == "search":
+                        w.probe(keys[i % len(keys)])
+                    else:
+                        w.insert(i, keys[i % len(keys)])
+                        w.expire()
+                best = min(best, time.perf_counter() - began)
+            out.append((c, op, float(sum(w.touches.values()) - sum(start.values())), best))
         return pd.DataFrame(out, columns=["structure", "op", "touched", "seconds"])
 
     points = runs.repartition("structure", "op").groupBy("structure", "op").applyInPandas(run, "structure string, op string, touched double, seconds double")
-    fit = F.pandas_udf(cost.fit_weight, "double")
-    return points.groupBy("structure", "op").agg(fit("touched", "seconds").alias("weight"))
+    fit, quality = (F.pandas_udf(f, "double") for f in (cost.fit_weight, cost.fit_quality))
+    return write_out(points, "points").groupBy("structure", "op").agg(fit("touched", "seconds").alias("weight"), quality("touched", "seconds").alias("quality")).withColumn("points", F.lit(loads))
+
 
+def structure_slots(stamped: DataFrame, side: str, window: int, buckets: tuple[int, ...] = (2, 5, 10, 20, 50, 100), nodes: tuple[int, ...] = (25, 50, 100, 200)) -> DataFrame:
+    """Slots that each structure holds when the stream ends, by bucket or node size, and as a share of the T-tree's at 100.
 
-def agreement(model: DataFrame, measured: DataFrame) -> DataFrame:
-    """Winner and order agreement of model and measured cost over pairs: rank correlation, concordant share."""
-    both = write_out(model.select("pair", F.col("cost").alias("m")).join(measured.select("pair", F.col("seconds").alias("s")), "pair"), "agreement")
+    One task works through the whole side for each setting: an experiment, not a path for large inputs."""
+    cases = [("N", 0), *[("H", b) for b in buckets], *[(c, n) for c in "BT" for n in nodes]]
+    g = stamped.where(F.col("side") == side).select("key", "seq").join(F.broadcast(stamped.sparkSession.createDataFrame(cases, "structure string, size int")))
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        code, size = pdf["structure"].iloc[0], int(pdf["size"].iloc[0])
+        w = sized(code, window, bucket_size=size or 1, node_size=size or 1)
+        for seq, key in pdf.sort_values("seq")[["seq", "key"]].dropna().itertuples(index=False):
+            w.insert(seq, key)
+            if len(w) > window:
+                w.expire()
+        return pd.DataFrame([(code, size, len(w), w.slots())], columns=["structure", "size", "live", "slots"])
+
+    out = write_out(g.groupBy("structure", "size").applyInPandas(run, "structure string, size int, live long, slots long"), "slots")
+    tree = out.where("structure = 'T' AND size = 100").select(F.col("slots").alias("tree"))
+    return out.join(F.broadcast(tree)).select("structure", "size", "live", "slots", F.round(F.col("slots") / F.col("tree"), 6).alias("relative"))
+
+
+def agreement(model: DataFrame, measured: DataFrame, cost_col: str = "seconds") -> DataFrame:
+    """How model and measured cost agree over pairs: winners, Kendall's and Spearman's rank correlation, mean relative error."""
+    both = write_out(model.select("pair", F.col("cost").alias("m")).join(measured.select("pair", F.col(cost_col).alias("s")), "pair"), "agreement")
     x, y = both.alias("x"), both.alias("y")
     pairs = x.join(y, F.col("x.pair") < F.col("y.pair"))  # at most sixteen rows
-    tau = pairs.agg(F.avg(F.signum((F.col("x.m") - F.col("y.m")) * (F.col("x.s") - F.col("y.s")))).alias("kendall"))
-    best = both.agg(F.min_by("pair", "m").alias("model_winner"), F.min_by("pair", "s").alias("measured_winner"))
-    return tau.join(best).withColumn("same_winner", F.col("model_winner") == F.col("measured_winner"))
+    tau = pairs.agg(F.round(F.avg(F.signum((F.col("x.m") - F.col("y.m")) * (F.col("x.s") - F.col("y.s")))), 6).alias("kendall"))
+    ranks = [F.row_number().over(Window.orderBy(c, "pair")).alias(f"r{c}") for c in "ms"]
+    rho = both.select(*ranks).agg(F.round(F.corr("rm", "rs"), 6).alias("spearman"))
+    best = both.agg(F.min_by("pair", F.struct("m", "pair")).alias("model_winner"), F.min_by("pair", F.struct("s", "pair")).alias("measured_winner"), F.round(F.avg(F.abs(F.col("m") / F.col("s") - 1)), 6).alias("relative_error"))
+    return tau.join(rho).join(best).withColumn("same_winner", F.col("model_winner") == F.col("measured_winner"))

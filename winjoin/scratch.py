@@ -9,10 +9,12 @@ from pyspark.sql import DataFrame
 
 
 def scratch_dir(spark) -> str:
-    root = spark.conf.get("spark.checkpoint.dir", None)
-    if not root:
-        root = spark.conf.get("winjoin.scratch.dir", None)
+    """The folder the cluster names in spark.checkpoint.dir; a temporary one only where driver and executors are one process."""
+    root = spark.conf.get("spark.checkpoint.dir", None) or spark.conf.get("winjoin.scratch.dir", None)
     if not root:
+        master = spark.sparkContext.master
+        if not master.startswith("local"):
+            raise ValueError(f"set spark.checkpoint.dir to a folder that all executors of {master} share")
         root = "file://" + tempfile.mkdtemp(prefix="winjoin-")
         spark.conf.set("winjoin.scratch.dir", root)
     return root.rstrip("/")

@@ -3,12 +3,15 @@
 Logical windows are a stream-stream interval join under two watermarks. Count windows are global, not per
 key, so batches are numbered first: the sequencer gives every accepted row its arrival numbers, starting
 from the totals that batches with smaller numbers left, and owns one directory a batch, so a retry
-rewrites the same numbers. A stateful processor by key then keeps both sides' live tuples and emits pairs.
+rewrites the same numbers. A stateful processor by bucket of keys then keeps both sides' live tuples and
+emits pairs.
 """
 
 from __future__ import annotations
 
+from collections import deque
 from collections.abc import Iterator
+from dataclasses import replace
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
@@ -17,9 +20,11 @@ from pyspark.sql import types as T
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 
 from ..operators.arrival import stamp_distributed
+from ..plans import planner
 
 ROCKS = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
 NUMBERED = "side string, id long, key long, t long, value double, seq long, na long, nb long"
+TOTALS = "seq long, na long, nb long"
 
 
 def stream_window_join(a: DataFrame, b: DataFrame, t: str = "1 hour", lateness: str = "10 minutes") -> DataFrame:
@@ -30,73 +35,140 @@ def stream_window_join(a: DataFrame, b: DataFrame, t: str = "1 hour", lateness:
 
 
 def sequencer(path: str):
-    """A foreachBatch function that numbers each batch after those before it and writes it as its own directory."""
+    """A foreachBatch function that numbers each batch after those before it and writes it as its own directory.
+
+    Totals are one row a batch, so the last one before a batch is a filter and a top row, not a sum over all."""
 
     def number(batch: DataFrame, batch_id: int) -> None:
         spark = batch.sparkSession
-        earlier = spark.read.schema(T._parse_datatype_string("batch long, seq long, na long, nb long")).option("basePath", f"{path}/totals").parquet(f"{path}/totals") if _exists(spark, f"{path}/totals") else None
-        seq = na = nb = 0
-        if earlier is not None:
-            last = earlier.where(F.col("batch") < batch_id).agg(F.max("seq"), F.max("na"), F.max("nb")).first()
-            seq, na, nb = (v or 0 for v in last)
+        # batch 0 writes no total that this could miss: a schema is given, so an empty folder reads as no rows
+        spark.createDataFrame([(0, 0, 0)], TOTALS).write.mode("overwrite").parquet(f"{path}/totals/batch=-1")
+        earlier = spark.read.schema(TOTALS + ", batch long").option("basePath", f"{path}/totals").parquet(f"{path}/totals")
+        last = earlier.where(F.col("batch") < batch_id).orderBy(F.desc("batch")).first()
         stamped = stamp_distributed(batch.select("side", "id", "key", "t", "value"))
-        out = stamped.select("side", "id", "key", "t", "value", (F.col("seq") + seq).alias("seq"), (F.col("na") + na).alias("na"), (F.col("nb") + nb).alias("nb"))
+        out = stamped.select("side", "id", "key", "t", "value", *[(F.col(c) + last[c]).alias(c) for c in ("seq", "na", "nb")])
         out.write.mode("overwrite").parquet(f"{path}/rows/batch={batch_id}")
-        done = spark.read.parquet(f"{path}/rows/batch={batch_id}").agg(F.max("seq").alias("seq"), F.max("na").alias("na"), F.max("nb").alias("nb"))
-        done.select("seq", "na", "nb").write.mode("overwrite").parquet(f"{path}/totals/batch={batch_id}")
+        done = spark.read.schema(NUMBERED).parquet(f"{path}/rows/batch={batch_id}")
+        done = done.agg(*[F.coalesce(F.max(c), F.lit(last[c])).alias(c) for c in ("seq", "na", "nb")])
+        done.write.mode("overwrite").parquet(f"{path}/totals/batch={batch_id}")
 
     return number
 
 
-def _exists(spark: SparkSession, path: str) -> bool:
-    p = spark._jvm.org.apache.hadoop.fs.Path(path)
-    return p.getFileSystem(spark._jsc.hadoopConfiguration()).exists(p)
-
-
 class CountWindowJoin(StatefulProcessor):
-    """Per key: live tuples of both sides with their numbers; a tuple of the other side sees those still in its window."""
+    """Per bucket of keys: live tuples of both sides by chunk of arrival numbers; a tuple of the other side sees those in its window.
+
+    A chunk is as wide as the window, so a batch reads and writes the chunks that its numbers touch and drops
+    the ones that have left the window. A bucket holds many keys, and each batch brings rows to every bucket
+    that is not idle, so a key that falls silent does not keep its tuples: state follows the window's size."""
 
     def __init__(self, n_a: int, n_b: int):
-        self.n_a, self.n_b = n_a, n_b
+        self.size = {"A": n_a, "B": n_b}
 
     def init(self, handle: StatefulProcessorHandle) -> None:
-        schema = T.StructType([T.StructField("id", T.LongType()), T.StructField("number", T.LongType())])
-        self.a, self.b = handle.getListState("a", schema), handle.getListState("b", schema)
+        chunk = T.StructType([T.StructField("chunk", T.LongType())])
+        rows = T.StructType([T.StructField(c, T.ArrayType(T.LongType())) for c in ("ids", "keys", "numbers")])
+        self.state = {s: handle.getMapState(s.lower(), chunk, rows) for s in "AB"}
+
+    def _load(self, side: str) -> dict[int, list[tuple[int, int, int]]]:
+        return {int(k[0]): list(zip(*v, strict=True)) for k, v in self.state[side].iterator()}
 
     def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timerValues) -> Iterator[pd.DataFrame]:
         new = pd.concat(list(rows)).sort_values("seq")
-        a, b = list(self.a.get()), list(self.b.get())
-        out = []
-        for side, id_, na, nb in new[["side", "id", "na", "nb"]].itertuples(index=False):
-            if side == "A":
-                out += [(int(id_), int(x[0]), "AB") for x in b if nb - self.n_b < x[1] <= nb]
-                a.append((int(id_), int(na)))
-            else:
-                out += [(int(x[0]), int(id_), "BA") for x in a if na - self.n_a < x[1] <= na]
-                b.append((int(id_), int(nb)))
-        na, nb = int(new["na"].max()), int(new["nb"].max())
-        # a quiet key keeps tuples until its next row; probes test the window, so results don't depend on it
-        for state, live in ((self.a, [x for x in a if x[1] > na - self.n_a]), (self.b, [x for x in b if x[1] > nb - self.n_b])):
-            if live:
-                state.put(live)
-            else:
-                state.clear()
+        chunks = {s: self._load(s) for s in "AB"}
+        by_key: dict[str, dict[int, deque]] = {"A": {}, "B": {}}
+        for s in "AB":
+            for c in sorted(chunks[s]):
+                for id_, k, number in chunks[s][c]:
+                    by_key[s].setdefault(k, deque()).append((number, id_))
+        out, touched = [], {"A": set(), "B": set()}
+        for side, id_, k, na, nb in new[["side", "id", "key", "na", "nb"]].itertuples(index=False):
+            if k != k or k is None:
+                continue  # a null key equals nothing
+            id_, k, own, seen, other = int(id_), int(k), int(na if side == "A" else nb), int(nb if side == "A" else na), "B" if side == "A" else "A"
+            live = by_key[other].get(k, ())
+            while live and live[0][0] <= seen - self.size[other]:
+                live.popleft()
+            out += [(id_, w, "AB") if side == "A" else (w, id_, "BA") for _, w in live]
+            by_key[side].setdefault(k, deque()).append((own, id_))
+            chunk = own // self.size[side]
+            chunks[side].setdefault(chunk, []).append((id_, k, own))
+            touched[side].add(chunk)
+        now = {"A": int(new["na"].max()), "B": int(new["nb"].max())}
+        for s in "AB":
+            for c in chunks[s]:
+                if (c + 1) * self.size[s] <= now[s] - self.size[s] + 1:  # every number in it has left the window
+                    if self.state[s].containsKey((c,)):
+                        self.state[s].removeKey((c,))
+                elif c in touched[s]:
+                    self.state[s].updateValue((c,), tuple(list(x) for x in zip(*chunks[s][c], strict=True)))
         yield pd.DataFrame(out, columns=["a_id", "b_id", "direction"])
 
     def close(self) -> None:
         pass
 
 
-def stream_count_window_join(numbered: DataFrame, n_a: int, n_b: int) -> DataFrame:
-    """Pairs of a stream of numbered rows under count windows; needs the RocksDB state store."""
-    return numbered.groupBy("key").transformWithStateInPandas(CountWindowJoin(n_a, n_b), "a_id long, b_id long, direction string", "append", "none")
+def stream_count_window_join(numbered: DataFrame, n_a: int, n_b: int, buckets: int = 64) -> DataFrame:
+    """Pairs of a stream of numbered rows under count windows; needs the RocksDB state store.
+
+    buckets: groups of keys that share state; a few for each shuffle partition."""
+    bucketed = numbered.withColumn("bucket", F.pmod(F.xxhash64("key"), F.lit(buckets)))
+    return bucketed.groupBy("bucket").transformWithStateInPandas(CountWindowJoin(n_a, n_b), "a_id long, b_id long, direction string", "append", "none")
 
 
-def run_available(df: DataFrame, name: str, checkpoint: str, mode: str = "append") -> DataFrame:
-    """Work through what a stream holds now and return it as a table in memory (tests and small results)."""
-    q = df.writeStream.outputMode(mode).format("memory").queryName(name).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+def stream_join_by_partition(stream: DataFrame, n_a: int, n_b: int, parts: int) -> DataFrame:
+    """Count windows of n / parts tuples inside each of `parts` groups of keys, numbered by their own counters: no global order.
+
+    Approximate by design, exact within a group. stream: side, id, key, t."""
+    return stream.withColumn("part", F.pmod("key", F.lit(parts))).groupBy("part").transformWithStateInPandas(PartitionedJoin(max(1, n_a // parts), max(1, n_b // parts)), "a_id long, b_id long, direction string", "append", "none")
+
+
+class PartitionedJoin(StatefulProcessor):
+    """Per group of keys: its last n tuples of each side; rows of a batch are taken in order of (t, id)."""
+
+    def __init__(self, n_a: int, n_b: int):
+        self.size = {"A": n_a, "B": n_b}
+
+    def init(self, handle: StatefulProcessorHandle) -> None:
+        row = T.StructType([T.StructField(c, T.LongType()) for c in ("id", "key")])
+        self.state = {s: handle.getListState(s.lower(), row) for s in "AB"}
+
+    def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timerValues) -> Iterator[pd.DataFrame]:
+        live = {s: deque((tuple(x) for x in self.state[s].get()), maxlen=self.size[s]) for s in "AB"}
+        out = []
+        for side, id_, k in pd.concat(list(rows)).sort_values(["t", "id"])[["side", "id", "key"]].itertuples(index=False):
+            other = "B" if side == "A" else "A"
+            out += [(id_, i, "AB") if side == "A" else (i, id_, "BA") for i, x in live[other] if x == k]
+            live[side].append((int(id_), int(k)))
+        for s in "AB":
+            if live[s]:
+                self.state[s].put(list(live[s]))
+        yield pd.DataFrame(out, columns=["a_id", "b_id", "direction"])
+
+    def close(self) -> None:
+        pass
+
+
+def run_available(df: DataFrame, path: str, mode: str = "append", progress: list | None = None) -> DataFrame:
+    """Work through what a stream holds now; results go to files under path and are read back.
+
+    append: the file sink, exactly once over restarts from the same path. complete and update: each batch
+    replaces its own directory and the last one is the result. progress collects the query's reports."""
+    check, schema = f"{path}/check", df.schema
+    writer = df.writeStream.outputMode(mode).option("checkpointLocation", check).trigger(availableNow=True)
+    if mode == "append":
+        q = writer.format("parquet").start(f"{path}/rows")
+    else:
+        q = writer.foreachBatch(lambda batch, n: batch.withColumn("batch", F.lit(n)).write.mode("overwrite").parquet(f"{path}/rows/n={n}")).start()
     q.awaitTermination()
-    return df.sparkSession.table(name)
+    if progress is not None:
+        progress.extend(q.recentProgress)
+    spark = df.sparkSession
+    if mode == "append":
+        return spark.read.schema(schema).parquet(f"{path}/rows")
+    every = spark.read.schema(T.StructType([*schema.fields, T.StructField("batch", T.IntegerType())])).parquet(f"{path}/rows")
+    last = every.agg(F.max("batch").alias("last"))
+    return every.join(F.broadcast(last), F.col("batch") == F.col("last")).drop("batch", "last", "n")
 
 
 def tumbling_rates(stream: DataFrame, width: str, lateness: str = "1 hour", slide: str | None = None) -> DataFrame:
@@ -115,9 +187,6 @@ def deduplicated(stream: DataFrame, lateness: str = "1 hour") -> DataFrame:
 
 def replan_on_drift(load, state: dict, threshold: float = 0.25):
     """A foreachBatch function that measures a batch's rates and replaces state['plan'] when they left the planned ones."""
-    from ..plans import planner
-    from dataclasses import replace
-
     def watch(batch: DataFrame, batch_id: int) -> None:
         n = {r["side"]: r["count"] for r in batch.groupBy("side").count().collect()}
         total, planned = sum(n.values()) or 1, load.la + load.lb
