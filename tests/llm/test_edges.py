@@ -78,6 +78,52 @@ def test_substring_fuzzy_copies(spark, similarity):
     assert len({x["doc_id"] for x in got}) >= 0.95 * count
 
 
+def test_substring_pieces_held_before(spark):
+    """Two documents hold a passage of which six older ones hold a piece each, so that its seeds have six first holders."""
+    data, trials = [], 20
+    for t in range(trials):
+        words = [f"t{t}w{i}" for i in range(60)]
+        for n in range(6):
+            data.append((100 * t + n, " ".join([f"o{t}n{n}x{i}" for i in range(50)] + words[n * 9 : n * 9 + 16])))
+        data += [(100 * t + 10 + side, " ".join([f"a{t}s{side}x{i}" for i in range(20)] + words + [f"b{t}s{side}x{i}" for i in range(20)])) for side in (0, 1)]
+    docs = spark.createDataFrame(data, "doc_id long, text string")
+    for hot in (substring_dedup.HOT, 2):  # holders in one bucket, or in several
+        got = {(r["doc_id"], r["other_id"]) for r in substring_dedup.find_repeats(docs, hot=hot).collect() if r["to_word"] - r["from_word"] >= 58}
+        want = {(100 * t + 11, 100 * t + 10) for t in range(trials)}
+        assert len(got & want) == trials if hot > 2 else got <= want
+
+
+def test_substring_hot_passage(spark):
+    """A passage that many documents hold is found in each of them, whether its holders share a bucket or not."""
+    data = [(d, " ".join([f"d{d}x{i}" for i in range(12)] + [f"p{i}" for i in range(55)] + [f"e{d}x{i}" for i in range(12)])) for d in range(60)]
+    docs = spark.createDataFrame(data, "doc_id long, text string")
+    for hot in (substring_dedup.HOT, 7):
+        got = substring_dedup.find_repeats(docs, hot=hot).collect()
+        assert {r["doc_id"] for r in got} == set(range(1, 60)) and all(r["other_id"] < r["doc_id"] and r["to_word"] - r["from_word"] == 55 for r in got)
+        assert {r["doc_id"] for r in got if r["other_id"] == 0} == set(range(1, 60))
+
+
+def test_common_subsequence_of_long_gaps():
+    import numpy as np
+
+    r = np.random.default_rng(3)
+    for n, m in ((1, 1), (7, 0), (40, 60), (300, 500)):
+        a, b = r.integers(0, 9, n), r.integers(0, 9, m)
+        row = [0] * (m + 1)
+        for v in a:
+            row = _row(row, v, b)
+        assert substring_dedup._lcs(a, b) == row[-1]
+    long = r.integers(0, 1 << 40, 3000)
+    assert substring_dedup._lcs(long, np.insert(long, 5, [1, 2, 3])) == 3000  # nine million cells
+
+
+def _row(row, v, b):
+    new = [0]
+    for j, w in enumerate(b):
+        new.append(row[j] + 1 if v == w else max(new[j], row[j + 1]))
+    return new
+
+
 def test_near_duplicates(docs, none):
     got = by_id(superminhash.near_duplicates(docs))
     assert got[1]["n_shingles"] == 0 and got[1]["kept"] and got[2]["component_id"] == 2

@@ -16,9 +16,10 @@ def scratch_root(spark: SparkSession) -> str:
     """The cluster's shared checkpoint folder; a temporary one only where the session names none (tests)."""
     root = spark.conf.get("spark.checkpoint.dir", None)
     if not root:
-        found = spark.sparkContext._jsc.sc().getCheckpointDir()
-        root = found.get() if found.isDefined() else None
+        root = spark.sparkContext.getCheckpointDir()
     if not root:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         root = "file://" + tempfile.mkdtemp(prefix="winjoin-scratch-")
         spark.conf.set("winjoin.scratch.dir", root)
         spark.sparkContext.setCheckpointDir(root)
@@ -35,11 +36,12 @@ def materialise(df: DataFrame, name: str = "table") -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
-def bound_batches(spark: SparkSession, rows: int = 500) -> None:
-    """Lower the rows of an Arrow batch (a run-time setting) for tables of long texts; a smaller value stays."""
-    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
-    if not 0 < int(spark.conf.get(key)) <= rows:
-        spark.conf.set(key, str(rows))
+def bound_batches(spark: SparkSession, size: int = 2 << 20) -> None:
+    """Lower the bytes of an Arrow batch (a run-time setting), so that long texts come a few at a time; a smaller value stays."""
+    key = "spark.sql.execution.arrow.maxBytesPerBatch"
+    now = spark.conf.get(key).rstrip("bB")
+    if not (now.isdigit() and int(now) <= size):
+        spark.conf.set(key, str(size))
 
 
 def small_enough(df: DataFrame, rows: int = BROADCAST_ROWS) -> bool:
