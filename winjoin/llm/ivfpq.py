@@ -14,8 +14,8 @@ meet only the lists that they probe.
 Ties go to the smaller id: vectors are held in id order and ranked stably, so equal codes keep it.
 
 Defined cases: vectors that are null, zero, of another length than most, or hold a null or non-finite
-component take no part, as query or candidate; a repeated id is a candidate for other ids only; fewer
-candidates than k give fewer rows; an empty table gives an empty result; other columns are ignored.
+component take no part, as query or candidate; a repeated id is a candidate for other ids only, is listed once
+with the best score of its rows, and its rows ask as one query; fewer candidates than k give fewer rows; an empty table gives an empty result; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -26,6 +26,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import runtime
+from . import textvec as tv
 
 SAMPLE_ROWS, TARGET, BLOCK_ROWS, DEPTH, PARTS = 20_000, 0.98, 2000, 50, 16
 
@@ -137,9 +138,11 @@ def search(vectors: DataFrame, is_query: Column, k: int = 20, id_col: str = "vec
             if not len(x):
                 continue
             own, codes, lost = codec.value.encode(x)
-            near = np.argpartition(-(x @ codec.value.centroids.T), probes - 1, axis=1)[:, :probes].astype(np.int32)
+            asks = b.column("query").to_numpy(zero_copy_only=False)
+            near = np.argpartition(-(x[asks] @ codec.value.centroids.T), probes - 1, axis=1)[:, :probes].astype(np.int32)
+            lists_asked = tv.ragged(pa.array(near.ravel()), np.where(asks, probes, 0))
             yield pa.RecordBatch.from_arrays(
-                [b.column("vec_id"), b.column("v"), b.column("query"), pa.array(own.astype(np.int32)), pa.array([c.tobytes() for c in codes], pa.binary()), pa.array(lost), pa.array(near.tolist(), pa.list_(pa.int32()))],
+                [b.column("vec_id"), b.column("v"), b.column("query"), pa.array(own.astype(np.int32)), pa.array([c.tobytes() for c in codes], pa.binary()), pa.array(lost), lists_asked],
                 names=["vec_id", "v", "query", "list", "code", "lost", "near"],
             )
 
@@ -159,6 +162,7 @@ def search(vectors: DataFrame, is_query: Column, k: int = 20, id_col: str = "vec
             order = np.argsort(ids, kind="stable")
             ids, x = ids[order], _matrix(mine.column("v"), dim)[order]
             lost = mine.column("lost").to_numpy()[order]
+            same = int(np.unique(ids, return_counts=True)[1].max())  # rows of the most repeated id: k ids lie in k * same rows
             codes = np.frombuffer(b"".join(mine.column("code").to_pylist()), np.uint8).reshape(len(ids), -1)[order].astype(np.int64)
             for name, q in zip(theirs.column("query_id").to_numpy(), _matrix(theirs.column("q"), dim), strict=True):
                 rough = np.zeros(len(ids))
@@ -166,11 +170,14 @@ def search(vectors: DataFrame, is_query: Column, k: int = 20, id_col: str = "vec
                     rough += table[codes[:, part]]
                 rough[ids == name] = -np.inf
                 slack = lost * np.sqrt((q * q).sum() / dim)  # one standard deviation of the table's error
-                edge = np.partition(rough - slack, max(0, len(ids) - k))[max(0, len(ids) - k)]
-                best = np.union1d(_highest(rough, depth), np.flatnonzero(rough + slack >= edge))
+                edge = np.partition(rough - slack, max(0, len(ids) - k * same))[max(0, len(ids) - k * same)]
+                best = np.union1d(_highest(rough, depth * same), np.flatnonzero(rough + slack >= edge))
                 best = best[rough[best] > -np.inf]
                 score = (x[best] * q).sum(axis=1)
-                top = np.argsort(-score, kind="stable")[:k]
+                top = np.argsort(-score, kind="stable")
+                if same > 1:  # a repeated id's best row stands for it
+                    top = top[np.sort(np.unique(ids[best[top]], return_index=True)[1])]
+                top = top[:k]
                 out_q.append(np.full(len(top), name))
                 out_v.append(ids[best[top]])
                 out_s.append(score[top])
@@ -178,5 +185,8 @@ def search(vectors: DataFrame, is_query: Column, k: int = 20, id_col: str = "vec
 
     keys = ["list", "block", "q_block"]
     found = left.groupBy(*keys).cogroup(right.groupBy(*keys)).applyInArrow(meet, "query_id long, vec_id long, score double")
+    # rows of one id, and rows that one query id repeats, meet here: the best score of a pair of ids counts
+    once = F.row_number().over(Window.partitionBy("query_id", "vec_id").orderBy(F.desc("score")))
+    found = found.repartition("query_id").withColumn("once", once).where("once = 1").drop("once")
     rank = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))
     return found.withColumn("rank", rank).where(F.col("rank") <= k).select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")
