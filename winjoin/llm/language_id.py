@@ -27,7 +27,7 @@ from pyspark.sql import functions as F
 from . import runtime
 from . import textvec as tv
 
-ORDER, PER_LANGUAGE, BITS = 4, 400, 12
+ORDER, PER_LANGUAGE = 4, 400
 _POINTS = 0x110000
 
 
@@ -71,12 +71,20 @@ def letters(buf: np.ndarray, off: np.ndarray, symbol: np.ndarray | None = None)
     return of, out
 
 
-def packed(of: np.ndarray, sym: np.ndarray, n: int) -> np.ndarray:
+def width(letters_: int, order: int) -> tuple[int, int]:
+    """Bits of a symbol (a space, every letter, one for letters never seen) and the order that fits 63 bits.
+
+    Every letter of the sample keeps a symbol of its own: up to 32766 letters four symbols fit, beyond that three."""
+    bits = max(1, (letters_ + 1).bit_length())
+    return bits, min(order, 63 // bits)
+
+
+def packed(of: np.ndarray, sym: np.ndarray, n: int, bits: int) -> np.ndarray:
     """Key of the n symbols that end at each position; positions before a text count as spaces."""
     key = np.zeros(len(sym), np.int64)
     for back in range(n - 1, -1, -1):
         s = sym if back == 0 else np.r_[np.zeros(min(back, len(sym)), np.int64), np.where(of[back:] == of[:-back], sym[:-back], 0) if len(sym) > back else sym[:0]]
-        key = (key << BITS) | s
+        key = (key << bits) | s
     return key
 
 
@@ -84,9 +92,10 @@ class KneserNey:
     """All languages' models over one alphabet."""
 
     def __init__(self, langs: list[str], alphabet: np.ndarray, grams: list[tuple[np.ndarray, np.ndarray]], order: int = ORDER):
-        self.langs, self.order, self.alphabet = langs, order, alphabet
+        bits, order = width(len(alphabet), order)
+        self.langs, self.order, self.bits, self.alphabet = langs, order, bits, alphabet
         n_lang, space = len(langs), len(alphabet) + 2
-        mask = lambda n: (1 << (BITS * n)) - 1
+        mask = lambda n: (1 << (bits * n)) - 1
         counts: list[list[tuple[np.ndarray, np.ndarray]]] = [[] for _ in range(order + 1)]
         for keys, c in grams:
             counts[order].append((keys, c.astype(float)))
@@ -97,21 +106,21 @@ class KneserNey:
         below = None
         for n in range(1, order + 1):
             keys = np.unique(np.concatenate([k for k, _ in counts[n]]))
-            ctx = np.unique(keys >> BITS)
+            ctx = np.unique(keys >> bits)
             prob, bow = np.zeros((n_lang, len(keys))), np.ones((n_lang, len(ctx)))
             for i, (k, c) in enumerate(counts[n]):
                 if not len(k):
                     continue
                 n1, n2 = (c == 1).sum(), (c == 2).sum()
                 d = n1 / (n1 + 2 * n2) if n1 and n2 else 0.5
-                at = np.searchsorted(ctx, k >> BITS)
+                at = np.searchsorted(ctx, k >> bits)
                 mass = np.bincount(at, c, len(ctx))
                 kinds = np.bincount(at, minlength=len(ctx))
                 seen = mass > 0
                 bow[i, seen] = d * kinds[seen] / mass[seen]
                 prob[i, np.searchsorted(keys, k)] = (c - d) / mass[at]
             lower = np.full((n_lang, len(keys)), 1 / space) if below is None else below[:, np.searchsorted(self.keys[n - 1], keys & mask(n - 1))]
-            prob += bow[:, np.searchsorted(ctx, keys >> BITS)] * lower
+            prob += bow[:, np.searchsorted(ctx, keys >> bits)] * lower
             below = prob
             self.keys.append(keys)
             self.context.append(ctx)
@@ -136,9 +145,9 @@ class KneserNey:
         n_docs = len(off) - 1
         total = np.zeros((len(self.langs), n_docs))
         todo = np.arange(len(sym))
-        key = packed(of, sym, self.order)
+        key = packed(of, sym, self.order, self.bits)
         for n in range(self.order, 0, -1):
-            k = key[todo] & ((1 << (BITS * n)) - 1)
+            k = key[todo] & ((1 << (self.bits * n)) - 1)
             at = tv.lookup(self.keys[n], k)
             hit = at >= 0
             at, who = at[hit], of[todo[hit]]
@@ -147,7 +156,7 @@ class KneserNey:
             todo, k = todo[~hit], k[~hit]
             if not len(todo):
                 break
-            ctx = tv.lookup(self.context[n], k >> BITS)
+            ctx = tv.lookup(self.context[n], k >> self.bits)
             has = ctx >= 0
             for i in range(len(self.langs)):
                 total[i] += np.bincount(of[todo[has]], self.bow[n][i][ctx[has]], n_docs)
@@ -194,10 +203,11 @@ def fit_language_models(docs: DataFrame, id_col: str = "doc_id", text_col: str =
                 v, c = np.unique(letters(buf, off)[1], return_counts=True)
                 yield pa.RecordBatch.from_arrays([pa.array(v), pa.array(c)], names=["point", "c"])
 
-    seen = sample.select("text").mapInArrow(points, "point long, c long").where("point > 0").groupBy("point").agg(F.sum("c").alias("c")).orderBy(F.desc("c"), "point").limit((1 << BITS) - 2).collect()
+    seen = sample.select("text").mapInArrow(points, "point long, c long").where("point > 0").groupBy("point").agg(F.sum("c").alias("c")).collect()  # at most as many rows as there are letters
     if not seen:
         return None
     alphabet = np.array(sorted(r["point"] for r in seen), np.int64)
+    bits, order = width(len(alphabet), order)
     shared = docs.sparkSession.sparkContext.broadcast(alphabet)
 
     def counts(batches):
@@ -208,7 +218,7 @@ def fit_language_models(docs: DataFrame, id_col: str = "doc_id", text_col: str =
             for i, j, buf, off in tv.pieces(b.column("text")):
                 of, sym = letters(buf, off, table)
                 langs, code = np.unique(np.array(b.column("lang")[i:j].to_pylist(), object).astype(str), return_inverse=True)
-                key = packed(of, sym, order)
+                key = packed(of, sym, order, bits)
                 for n, lang in enumerate(langs):
                     v, c = np.unique(key[code[of] == n], return_counts=True)
                     yield pa.RecordBatch.from_arrays([pa.array([lang] * len(v), pa.string()), pa.array(v), pa.array(c)], names=["lang", "gram", "c"])
