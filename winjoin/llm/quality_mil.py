@@ -5,8 +5,9 @@ words (shares of character classes, word lengths, repetition, case). A hidden la
 attention tanh(Vh) * sigmoid(Uh) weighs it inside its document, and a logistic head scores the weighted
 sum. Only document labels are used; what the attention finds is which passages decide.
 
-Fitting takes at most `max_bags` labelled documents (in hash order of their ids) and, of each, at most
-`max_passages` evenly spaced passages; scoring reads every passage of every text.
+Fitting takes labelled documents in hash order of their ids, at most `max_bags` of them and as many as hold
+`max_passages` passages together; each of them counts with all its passages. Scoring reads every passage of
+every text.
 
 Defined cases: null and empty texts are one passage without words and get a score; labels that are null
 or of a held-out document are not learned from; repeated labels of a document count by their maximum;
@@ -18,13 +19,13 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import runtime
 from . import textvec as tv
 
-PASSAGE_WORDS, MAX_BAGS, MAX_PASSAGES, THRESHOLD = 48, 3000, 48, 0.3
+PASSAGE_WORDS, MAX_BAGS, MAX_PASSAGES, THRESHOLD = 48, 3000, 60_000, 0.3
 
 _CLASSES = [b"aeiou", b"bcdfghjklmnpqrstvwxyz", b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"0123456789", b" ", b"\n\r", b"\t", b".", b",", b"!", b"?", b"|", b"*", b"%&$#@", b"<>{}[]()=/\\~^_+", b"-'\"`:;"]
 _CLASS = np.zeros(256, np.int64)
@@ -133,13 +134,25 @@ def fit_quality(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text
     known = known.groupBy(F.col(id_col).alias("doc_id")).agg(F.max(F.col(label_col)).cast("int").alias("y"))
     picked = known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_bags)
     bags = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("binary").alias("text")).join(F.broadcast(picked), "doc_id").select("doc_id", "y", "text")
+    bags = runtime.materialise(bags, "bags")
+
+    def sizes(batches):
+        for b in batches:
+            for i, j, buf, off in tv.pieces(b.column("text")):
+                n = -(-tv.words(buf, off).counts // PASSAGE_WORDS)
+                yield pa.RecordBatch.from_arrays([b.column("doc_id")[i:j].cast(pa.int64()), pa.array(np.maximum(n, 1))], names=["doc_id", "n"])
+
+    count = bags.mapInArrow(sizes, "doc_id long, n long").withColumn("place", F.xxhash64("doc_id"))
+    so_far = F.sum("n").over(Window.orderBy("place", "doc_id"))
+    count = count.withColumn("so_far", so_far)  # at most max_bags ids, and their repeats
+    bags = bags.join(F.broadcast(count.where(F.col("so_far") <= max_passages).select("doc_id").distinct()), "doc_id")
 
     def run(batches):
         for b in batches:
             for i, j, buf, off in tv.pieces(b.column("text")):
                 of, x = encode(buf, off)
                 at = np.searchsorted(of, np.arange(j - i + 1))
-                rows = [x[np.unique(np.linspace(p, q - 1, min(q - p, max_passages)).astype(int))] for p, q in zip(at, at[1:], strict=False)]
+                rows = [x[p:q] for p, q in zip(at, at[1:], strict=False)]
                 yield pa.RecordBatch.from_arrays([b.column("doc_id")[i:j].cast(pa.int64()), b.column("y")[i:j], pa.array([r.astype(np.float32).tobytes() for r in rows], pa.binary())], names=["doc_id", "y", "x"])
 
     got = bags.mapInArrow(run, "doc_id long, y int, x binary").toArrow().sort_by([("doc_id", "ascending")])
