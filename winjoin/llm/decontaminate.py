@@ -5,7 +5,8 @@ A window is `window` consecutive item words; an item with fewer words is one win
 Every word inside an occurrence of a window is hit.
 
 Automata hold at most `block_words` item words; a larger benchmark is worked through block by block,
-each block adding its hits to the rows' earlier ones, so the broadcast has a fixed bound.
+each block adding its hits to the rows' earlier ones, so the broadcast has a fixed bound. The driver builds a
+block's automaton once; workers get it as flat sorted arrays, about 40 bytes an item word.
 
 Defined cases: null and empty texts have no words and no hits; items without words match nothing;
 an item with a null id hits words but is not listed; repeated item ids count once; repeated documents
@@ -14,6 +15,8 @@ are each scanned; an empty benchmark leaves every document clean; other columns
 
 from __future__ import annotations
 
+from array import array
+from bisect import bisect_left
 from collections.abc import Iterator
 
 import numpy as np
@@ -24,12 +27,14 @@ from pyspark.sql import functions as F
 from . import runtime
 from . import textvec as tv
 
-BLOCK_WORDS = 1_000_000
+BLOCK_WORDS = 500_000
 _SPANS, _ITEMS, _WORDS = "__hit_spans", "__hit_items", "__n_words"
 
 
 class Automaton:
-    """States of all substrings of the items; windows are registered at the state that spells them."""
+    """States of all substrings of the items; windows are registered at the state that spells them.
+
+    Built on dictionaries, then packed: a state's steps are a run of sorted words and their targets."""
 
     def __init__(self, items: list[tuple[str | None, list[int]]], window: int):
         self.go: list[dict[int, int]] = [{}]
@@ -38,7 +43,7 @@ class Automaton:
             last = 0
             for c in seq:
                 last = self._add(last, c)
-        self.windows: list[list[tuple[int, set[str]]]] = [[] for _ in self.go]
+        self.windows: dict[int, list[tuple[int, set[str]]]] = {}
         for name, seq in items:
             n = min(window, len(seq))
             if n:
@@ -49,8 +54,26 @@ class Automaton:
         self.need = [big] * len(self.go)  # shortest window that ends wherever the state does
         for v in sorted(range(len(self.go)), key=self.length.__getitem__):
             up = self.need[self.link[v]] if v else big
-            self.need[v] = min([up, *(n for n, _ in self.windows[v])])
+            self.need[v] = min([up, *(n for n, _ in self.windows.get(v, ()))])
         self.shortest = min(self.need, default=big)
+        self._pack()
+
+    def _pack(self) -> None:
+        sizes = np.fromiter((len(g) for g in self.go), np.int32, len(self.go))
+        self.first = array("i", np.r_[0, np.cumsum(sizes)].astype(np.int32).tobytes())
+        self.word, self.target = array("i"), array("i")
+        for g in self.go:
+            for c in sorted(g):
+                self.word.append(c)
+                self.target.append(g[c])
+        self.link, self.length, self.need = array("i", self.link), array("i", self.length), array("q", self.need)
+        del self.go
+
+    def step(self, state: int, c: int) -> int:
+        """The state after one more word, or -1."""
+        lo, hi = self.first[state], self.first[state + 1]
+        at = bisect_left(self.word, c, lo, hi)
+        return self.target[at] if at < hi and self.word[at] == c else -1
 
     def _add(self, last: int, c: int) -> int:
         go, link, length = self.go, self.link, self.length
@@ -95,34 +118,35 @@ class Automaton:
     def _register(self, state: int, n: int, name: str | None) -> None:
         while self.length[self.link[state]] >= n:
             state = self.link[state]
-        for size, names in self.windows[state]:
+        here = self.windows.setdefault(state, [])
+        for size, names in here:
             if size == n:
                 break
         else:
             names = set()
-            self.windows[state].append((n, names))
+            here.append((n, names))
         if name is not None:
             names.add(name)
 
     def scan(self, seq: list[int]) -> tuple[list[tuple[int, int]], set[str]]:
         """Merged spans [from, to) of hit words, and the items whose windows occur."""
-        go, link, length, need = self.go, self.link, self.length, self.need
+        step, link, length, need = self.step, self.link, self.length, self.need
         spans: list[tuple[int, int]] = []
         found: set[str] = set()
         v = size = 0
         for at, c in enumerate(seq):
-            to = go[v].get(c)
-            while to is None and v:
+            to = step(v, c)
+            while to < 0 and v:
                 v = link[v]
                 size = length[v]
-                to = go[v].get(c)
-            if to is None:
+                to = step(v, c)
+            if to < 0:
                 continue
             v, size = to, size + 1
             if size >= need[v]:
                 longest, u = 0, v
                 while u > 0:
-                    for n, names in self.windows[u]:
+                    for n, names in self.windows.get(u, ()):
                         if n <= size:
                             longest = max(longest, n)
                             found |= names
@@ -135,24 +159,16 @@ class Automaton:
 
 
 class Block:
-    """Items of one automaton; workers build it once, from words that travel as text."""
+    """Items of one automaton with the sorted word hashes that its word numbers stand for."""
 
     def __init__(self, items: list[tuple[str | None, bytes]], window: int):
-        self.items, self.window = items, window
-
-    def __getstate__(self):
-        return {"items": self.items, "window": self.window}
-
-    def built(self) -> tuple[np.ndarray, Automaton]:
-        if "made" not in self.__dict__:
-            seqs = tv.hash_words([t for _, t in self.items], tv.ALNUM)
-            vocab = np.unique(np.concatenate([*seqs, np.zeros(0, np.uint64)]))
-            self.made = vocab, Automaton([(n, tv.lookup(vocab, s).tolist()) for (n, _), s in zip(self.items, seqs, strict=True)], self.window)
-        return self.made
+        seqs = tv.hash_words([t for _, t in items], tv.ALNUM)
+        self.vocab = np.unique(np.concatenate([*seqs, np.zeros(0, np.uint64)]))
+        self.automaton = Automaton([(n, tv.lookup(self.vocab, s).tolist()) for (n, _), s in zip(items, seqs, strict=True)], window)
 
 
 def scan_texts(block: Block, texts: pa.Array) -> tuple[np.ndarray, list[list[tuple[int, int]]], list[set[str]]]:
-    vocab, automaton = block.built()
+    vocab, automaton = block.vocab, block.automaton
     total = np.zeros(len(texts), np.int64)
     spans: list[list[tuple[int, int]]] = [[] for _ in range(len(texts))]
     items: list[set[str]] = [set() for _ in range(len(texts))]
@@ -189,17 +205,17 @@ _LIST = pa.list_(pa.struct([("from", pa.int64()), ("to", pa.int64())]))
 
 
 def _pass(df: DataFrame, text_col: str, block, first: bool) -> DataFrame:
-    old = [c for c in df.columns if c not in (_WORDS, _SPANS, _ITEMS)]
+    old = df.columns if first else df.columns[:-3]
 
     def run(batches):
         for b in batches:
             n, spans, items = scan_texts(block.value, b.column(b.schema.get_field_index(text_col)))
             if not first:
-                for k, (s, t) in enumerate(zip(b.column(_SPANS).to_pylist(), b.column(_ITEMS).to_pylist(), strict=True)):
+                for k, (s, t) in enumerate(zip(b.column(len(old) + 1).to_pylist(), b.column(len(old) + 2).to_pylist(), strict=True)):
                     spans[k] += [(x["from"], x["to"]) for x in s]
                     items[k] |= set(t)
             yield pa.RecordBatch.from_arrays(
-                [b.column(c) for c in old] + [pa.array(n), pa.array([[{"from": a, "to": z} for a, z in _merged(s)] for s in spans], _LIST), pa.array([sorted(t) for t in items], pa.list_(pa.string()))],
+                [b.column(i) for i in range(len(old))] + [pa.array(n), pa.array([[{"from": a, "to": z} for a, z in _merged(s)] for s in spans], _LIST), pa.array([sorted(t) for t in items], pa.list_(pa.string()))],
                 names=[*old, _WORDS, _SPANS, _ITEMS],
             )
 
@@ -207,7 +223,10 @@ def _pass(df: DataFrame, text_col: str, block, first: bool) -> DataFrame:
 
 
 def find_contamination(docs: DataFrame, benchmark: DataFrame, text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", window: int = 13, block_words: int = BLOCK_WORDS) -> DataFrame:
-    """docs with n_words, hit spans (word positions) and items whose windows occur, as extra columns."""
+    """docs with n_words, hit spans (word positions) and items whose windows occur, as extra columns; docs must not hold these names."""
+    clash = {_WORDS, _SPANS, _ITEMS} & set(docs.columns)
+    if clash:
+        raise ValueError(f"rename {sorted(clash)} first")
     runtime.bound_batches(docs.sparkSession)
     sc = docs.sparkSession.sparkContext
     rows = benchmark.select(F.col(item_col).cast("string").alias("item"), F.col(item_text_col).cast("binary").alias("text"))
@@ -223,6 +242,15 @@ def find_contamination(docs: DataFrame, benchmark: DataFrame, text_col: str = "t
     return out
 
 
+def _plain(name: str) -> str:
+    """A column's name while hits are beside it: names of the hit columns make way."""
+    return f"doc{name}" if name.endswith((_WORDS, _SPANS, _ITEMS)) else name
+
+
+def _renamed(docs: DataFrame) -> DataFrame:
+    return docs.select(*[F.col(f"`{c}`").alias(_plain(c)) for c in docs.columns])
+
+
 def contamination_report(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", window: int = 13, coverage: float = 0.05) -> DataFrame:
     """One row a document: words, hit words, spans, items found, and whether hits reach the coverage limit."""
     slim = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("binary").alias("text"))
@@ -236,19 +264,20 @@ def contamination_report(docs: DataFrame, benchmark: DataFrame, id_col: str = "d
 
 def drop_contaminated(docs: DataFrame, benchmark: DataFrame, text_col: str = "text", window: int = 13, coverage: float = 0.05) -> DataFrame:
     """The documents below the coverage limit, with their own columns; order and other columns stay."""
-    found = find_contamination(docs, benchmark, text_col, window=window)
+    found = find_contamination(_renamed(docs), benchmark, _plain(text_col), window=window)
     n_hit = F.aggregate(_SPANS, F.lit(0).cast("long"), lambda s, x: s + x["to"] - x["from"])
-    return found.where(~((n_hit > 0) & (n_hit * round(1 / coverage) >= F.col(_WORDS)))).select(*[F.col(f"`{c}`") for c in docs.columns])
+    return found.where(~((n_hit > 0) & (n_hit * round(1 / coverage) >= F.col(_WORDS)))).select(*[F.col(f"`{_plain(c)}`").alias(c) for c in docs.columns])
 
 
 def cut_spans(docs: DataFrame, benchmark: DataFrame, text_col: str = "text", window: int = 13, longest: int = 0) -> DataFrame:
     """Remove hit spans longer than `longest` words from the texts instead of whole documents."""
-    found = find_contamination(docs, benchmark, text_col, window=window)
+    found = find_contamination(_renamed(docs), benchmark, _plain(text_col), window=window)
     old = docs.columns
+    at = old.index(text_col)
 
     def run(batches):
         for b in batches:
-            texts = b.column(b.schema.get_field_index(text_col))
+            texts = b.column(at)
             spans = b.column(_SPANS).to_pylist()
             new = []
             for t, s in zip(texts.to_pylist(), spans, strict=True):
@@ -260,6 +289,6 @@ def cut_spans(docs: DataFrame, benchmark: DataFrame, text_col: str = "text", win
                         raw = raw[: w.start[x["from"]]] + raw[w.end[x["to"] - 1] :]
                     t = raw.decode()
                 new.append(t)
-            yield pa.RecordBatch.from_arrays([pa.array(new, pa.string()) if c == text_col else b.column(c) for c in old], names=old)
+            yield pa.RecordBatch.from_arrays([pa.array(new, pa.string()) if i == at else b.column(i) for i in range(len(old))], names=old)
 
     return found.mapInArrow(run, runtime.with_columns(docs, ""))
