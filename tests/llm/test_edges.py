@@ -1,5 +1,7 @@
 """Defined results for nulls, empty and long texts, ties, repeated rows, empty tables and extra columns."""
 
+import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -139,11 +141,83 @@ def test_quality(spark, docs, none):
     model = quality_mil.fit_quality(docs, labels)
     out = quality_mil.score_quality(docs.drop("score"), model).collect()
     assert len(out) == len(DATA) and all(0 <= r["score"] <= 1 for r in out)
+    few = quality_mil.fit_quality(docs, labels, max_passages=3)  # whole bags of the first ids that hold so many
+    assert not few.bias_only
+    x, bag = np.random.default_rng(1).normal(size=(7, quality_mil.WIDTH)), np.array([0, 0, 0, 1, 2, 2, 2])
+    p = model.p
+    for n in range(3):  # plain forward pass of one bag
+        h = [np.tanh(v @ p["W"] + p["b"]) for v in model._scaled(x[bag == n])]
+        e = np.array([(np.tanh(v @ p["V"]) / (1 + np.exp(-(v @ p["U"])))) @ p["a"] for v in h])
+        att = np.exp(e) / np.exp(e).sum()
+        logit = sum(a * v for a, v in zip(att, h, strict=True)) @ p["w"] + p["c"][0]
+        assert abs(model.score(bag, x, 3)[n] - 1 / (1 + np.exp(-logit))) < 1e-12
     unfit = quality_mil.fit_quality(none, labels)
     assert all(r["score"] == 0.5 for r in quality_mil.score_quality(docs.drop("score"), unfit).collect())
     assert quality_mil.score_quality(none.drop("score"), model).count() == 0
 
 
+def test_language_keeps_every_letter(spark):
+    """More letters than any fixed table holds: none shares a symbol with another."""
+    letters = [chr(c) for c in range(0x4E00, 0x4E00 + 5000)]
+    data = [(i, " ".join("".join(letters[(7 * i + 13 * j) % 2500 + 2500 * (i % 2)] for j in range(k, k + 6)) for k in range(0, 400, 6)), "even" if i % 2 == 0 else "odd", "s") for i in range(200)]
+    docs = spark.createDataFrame(data, "doc_id long, text string, lang string, source string")
+    model = language_id.fit_language_models(docs)
+    assert len(model.alphabet) > 4094 and (model.bits, model.order) == (13, 4)
+    got = by_id(language_id.identify_language(docs, model))
+    assert sum(got[i]["lang_pred"] == ("even" if i % 2 == 0 else "odd") for i in range(200)) >= 196
+    assert language_id.width(32_766, 4) == (15, 4) and language_id.width(40_000, 4) == (16, 3)
+
+
+def test_language_model_by_hand():
+    """Interpolated Kneser-Ney by plain dictionaries gives the packed model's cross-entropy."""
+    import collections
+    import math
+
+    import numpy as np
+
+    texts = {"a": "abab abba baab", "b": "aabb bbaa abcab"}
+    point = {x: ord(x) for t in texts.values() for x in t if x != " "}
+    alphabet = np.array(sorted(set(point.values())), np.int64)
+    order = 3
+    shell = language_id.KneserNey.__new__(language_id.KneserNey)
+    shell.alphabet = alphabet
+    bits, _ = language_id.width(len(alphabet), order)
+    seqs, grams = {}, []
+    for lang, t in texts.items():
+        raw = t.encode()
+        of, sym = language_id.letters(np.frombuffer(raw, np.uint8), np.array([0, len(raw)]), shell.symbols())
+        seqs[lang] = sym.tolist()
+        grams.append(np.unique(language_id.packed(of, sym, order, bits), return_counts=True))
+    model = language_id.KneserNey(sorted(texts), alphabet, grams, order)
+    space = len(alphabet) + 2
+
+    def plain(lang, sym):
+        own = [0] * (order - 1) + seqs[lang]
+        counts = {order: collections.Counter(tuple(own[i : i + order]) for i in range(len(seqs[lang])))}
+        for n in range(order - 1, 0, -1):
+            counts[n] = collections.Counter(g[1:] for g in counts[n + 1])
+
+        def p(gram):
+            n = len(gram)
+            if n == 0:
+                return 1 / space
+            c = counts[n]
+            n1, n2 = sum(v == 1 for v in c.values()), sum(v == 2 for v in c.values())
+            d = n1 / (n1 + 2 * n2) if n1 and n2 else 0.5
+            same = {g: v for g, v in c.items() if g[:-1] == gram[:-1]}
+            mass = sum(same.values())
+            return p(gram[1:]) if not mass else max(c[gram] - d, 0) * (gram in c) / mass + d * len(same) / mass * p(gram[1:])
+
+        seq = [0] * (order - 1) + sym
+        return -sum(math.log(p(tuple(seq[i : i + order]))) for i in range(len(sym))) / len(sym)
+
+    test = b"abba cab"
+    _, sym = language_id.letters(np.frombuffer(test, np.uint8), np.array([0, len(test)]), model.symbols())
+    _, ce = model.cross_entropy(np.frombuffer(test, np.uint8), np.array([0, len(test)]))
+    for i, lang in enumerate(model.langs):
+        assert abs(ce[0, i] - plain(lang, sym.tolist())) < 1e-5
+
+
 def test_language(docs, none):
     got = by_id(language_id.identify_language(docs, language_id.fit_language_models(docs)))
     assert got[1]["lang_pred"] == got[2]["lang_pred"] == got[7]["lang_pred"] == "und" and got[7]["score"] == 0
@@ -161,6 +235,18 @@ def test_neighbours(spark):
     first = [r["vec_id"] for r in got if r["query_id"] == 0]
     assert len(first) == 20 and first[:12] == [4, 9, 14, 19, 24, 29, 34, 39, 44, 49, 54, 59]  # ties by id
     assert ivfpq.search(df.limit(0), F.lit(True)).count() == 0
+    twice = spark.createDataFrame(data[:60] + data[:30] + [(7, [9.0, 9.0, 9.0]), (0, [5.0, 1.0, 0.5])], "vec_id long, embedding array<float>")
+    rows_ = [(i, v) for i, v in data[:60] + data[:30] + [(7, [9.0, 9.0, 9.0]), (0, [5.0, 1.0, 0.5])]]
+    for block in (2000, 3):
+        again = ivfpq.search(twice, F.col("vec_id") % 20 == 0, block_rows=block, probes=1 << 20).orderBy("query_id", "rank").collect()
+        for q in (0, 20, 40):
+            best = {}
+            for a, x in rows_:
+                for b, y in rows_:
+                    if a == q and b != q:
+                        best[b] = max(best.get(b, -1e9), sum(m * n for m, n in zip(x, y, strict=True)))
+            want = sorted(best, key=lambda i: (-best[i], i))[:20]
+            assert [r["vec_id"] for r in again if r["query_id"] == q] == want and [r["rank"] for r in again if r["query_id"] == q] == list(range(1, 21))
     few = spark.createDataFrame(data[:3], "vec_id long, embedding array<float>")
     assert ivfpq.search(few, F.col("vec_id") == 0).count() == 2
 
@@ -179,6 +265,26 @@ def test_contamination(spark, docs, none):
     assert decontaminate.drop_contaminated(docs, bench).columns == docs.columns
     assert decontaminate.contamination_report(docs, bench.limit(0)).where("contaminated").count() == 0
     assert decontaminate.contamination_report(none, bench).count() == 0
+    named = docs.select("doc_id", "text", F.lit(7).alias("__n_words"), F.lit("x").alias("__hit_spans"))
+    kept = decontaminate.drop_contaminated(named, bench)
+    assert kept.columns == named.columns and kept.where("__n_words = 7 AND __hit_spans = 'x'").count() == kept.count() > 0
+    assert decontaminate.cut_spans(named, bench).columns == named.columns
+
+
+def test_automaton_is_small_and_whole():
+    """Every window of a block is found again, and a state takes tens of bytes, not hundreds."""
+    import pickle
+
+    import numpy as np
+
+    r = np.random.default_rng(1)
+    items = [(str(i), " ".join(f"w{x}" for x in r.integers(0, 3000, 60)).encode()) for i in range(400)]
+    block = decontaminate.Block(items, 13)
+    assert len(pickle.dumps(block)) < 24_000 * 60
+    for name, text in items[:50]:
+        words = text.split()
+        _, spans, found = decontaminate.scan_texts(block, pa.array([b"x y " + b" ".join(words[5:25])]))
+        assert spans[0] == [(2, 22)] and name in found[0]
 
 
 def test_pages(spark):
@@ -195,6 +301,63 @@ def test_pages(spark):
     assert html_extract.extract_main_text(df.limit(0)).count() == 0
 
 
+ODD = "<p>one two three four five six seven</p><p>eight nine ten eleven twelve</p><p>and so on it goes</p>"
+ODD_TEXT = "one two three four five six seven\neight nine ten eleven twelve\nand so on it goes"
+
+
+@pytest.mark.parametrize(
+    ("page", "text"),
+    [
+        ("<html><head><title>T</title><meta charset=x><body><nav><a>Home</a></nav><article>" + ODD + "</article>", ODD_TEXT),
+        *[(f"<body><nav><a>Home</a></nav><article class='{c}'>{ODD}</article></body>", ODD_TEXT) for c in ("post legal-news", "search-engine-history", "side-effects")],
+        *[(f"<body><nav><a>Home</a></nav><div class='{c}'>{ODD}</div></body>", ODD_TEXT) for c in ("post legal-news", "search-engine-history", "side-effects")],
+        ("<body><form action=x><nav><a>Home</a></nav><div>" + ODD + "</div><input><button>Go</button></form></body>", ODD_TEXT),
+        ("<body><article><p>a sum <math><mi>x</mi> + <mn>2</mn></math> here</p></article></body>", "a sum x + 2 here"),
+        ("<body><div><header><h1>Heading words</h1></header>" + ODD + "</div></body>", "Heading words\n" + ODD_TEXT),
+        ("<body><header><h1>The Daily</h1><nav><a>Sport</a></nav></header><div>" + ODD + "</div><div class='cookie-notice'>we use cookies</div><div id=ad_slot-2>buy now</div></body>", ODD_TEXT),
+        ("<body><main><h1>Title</h1>" + ODD + "<form><label>Your mail</label><input></form></main></body>", "Title\n" + ODD_TEXT),
+    ],
+)
+def test_pages_of_odd_markup(page, text):
+    assert html_extract.extract(page) == text
+
+
+def test_scan_equals_brute_force():
+    import random
+
+    r = random.Random(8)
+    for _ in range(300):
+        v = [r.choice([-3, -1, 0, 1, 2, 5]) for _ in range(r.randrange(1, 14))]
+        first, last = html_extract.best_run([float(x) for x in v])
+        best = max((sum(v[i : j + 1]) for i in range(len(v)) for j in range(i, len(v))), default=0)
+        assert (sum(v[first : last + 1]) if first >= 0 else 0) == max(best, 0)
+
+
+def test_scan_decides_without_an_article(spark):
+    """Pages whose article is a plain div, with plain text around it: the run leaves out what all plain text would hold."""
+    import re
+
+    pages = spark.read.parquet("/root/testdata/sf0.01/pages.parquet")
+    learned = html_extract.learn(pages)
+    right = wrong = n = 0
+    for r in pages.collect():
+        want = html_extract.extract(r["html"], learned)
+        bare = re.sub(r"<(/?)article[^>]*>", r"<\1div>", r["html"])
+        around = bare.replace("<div><h1>", "<div>Start <a>Archive</a> | <a>Links</a> | <a>Help</a></div><div><h1>", 1)
+        everything = "\n".join(v for k, v, c in html_extract.token_row(around) if k == "text" and c in ("plain", "main"))
+        n += 1
+        right += html_extract.extract(around, learned) == want
+        wrong += " ".join(everything.split()) == " ".join(want.split())
+    assert right >= 0.95 * n and wrong == 0
+
+
+def test_weights_come_from_the_labels():
+    by_context, by_tag = html_extract.fit_weights()
+    assert by_context["main"] > 0 > by_context["beside"] and by_context["boiler"] < 0 and by_context["plain"] > by_context["link"]
+    assert by_tag["a"] < by_tag["p"] <= 0
+    assert html_extract.self_labelled("<p>x</p>") is None and html_extract.self_labelled("<article>a</article><article>b</article>") is None
+
+
 def test_mix(docs, none):
     mix = curriculum_mix.curriculum_mix(docs)
     rows = mix.collect()
@@ -244,6 +407,10 @@ def test_licenses_verify_words(spark):
     ]
     got = by_id(license_scan.scan_licenses(spark.createDataFrame([(i, t) for i, (t, _) in enumerate(cases)], "doc_id long, text string")))
     assert [got[i]["labels"] for i in range(len(cases))] == [c[1] for c in cases]
+    whole = {n: t for (n, kind), t in license_scan.TEMPLATES.items() if "whole" in kind or "clauses" in kind}
+    edited = [(i, "start of text " + " ".join(w for j, w in enumerate(t.split()) if j % 11) + " end") for i, t in enumerate(whole.values())]
+    found = by_id(license_scan.scan_licenses(spark.createDataFrame(edited, "doc_id long, text string")))
+    assert [found[i]["labels"] for i in range(len(whole))] == [*whole]
     n = len(bsd)
     assert [(r["from"], r["to"], r["share"]) for r in got[5]["spans"]] == [(1, n + 9, 1.0)]
     assert [(r["from"], r["to"], r["share"]) for r in got[6]["spans"]] == [(0, n, 1.0), (n, 2 * n, 1.0)]

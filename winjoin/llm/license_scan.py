@@ -1,6 +1,7 @@
 """License scan by diagonal voting.
 
-Rolling hashes of k words of every text meet the templates' hashes in a Spark join. A match at text
+Rolling hashes of k words of every text meet the templates' hashes in a Spark join; hashes that no template
+has, nearly all, are left behind where the texts are read, by the same set of hashes. A match at text
 word p and template word t lies on diagonal p - t; matches of one template vote for their diagonal, runs
 of votes on neighbouring diagonals (edits shift a quotation by a word or two) merge, and a run becomes
 a candidate. Verification goes back to the words of the text: those around a candidate, as many as twice
@@ -50,6 +51,19 @@ TEMPLATES = {
     ("unlicense", "text"): "this is free and unencumbered software released into the public domain",
     ("proprietary", "notice"): "all rights reserved no part of this publication may be reproduced",
 }
+_WARRANTY_BSD = "this software is provided by the copyright holders and contributors as is and any express or implied warranties including but not limited to the implied warranties of merchantability and fitness for a particular purpose are disclaimed in no event shall the copyright holder or contributors be liable for any direct indirect incidental special exemplary or consequential damages including but not limited to procurement of substitute goods or services loss of use data or profits or business interruption however caused and on any theory of liability whether in contract strict liability or tort including negligence or otherwise arising in any way out of the use of this software even if advised of the possibility of such damage"
+_CONDITIONS_BSD = "redistributions of source code must retain the above copyright notice this list of conditions and the following disclaimer redistributions in binary form must reproduce the above copyright notice this list of conditions and the following disclaimer in the documentation and or other materials provided with the distribution"
+# whole texts of the short licenses, as far as they are the same for every holder
+TEMPLATES |= {
+    ("mit", "whole"): TEMPLATES["mit", "text"] + " subject to the following conditions the above copyright notice and this permission notice shall be included in all copies or substantial portions of the software the software is provided as is without warranty of any kind express or implied including but not limited to the warranties of merchantability fitness for a particular purpose and noninfringement in no event shall the authors or copyright holders be liable for any claim damages or other liability whether in an action of contract tort or otherwise arising from out of or in connection with the software or the use or other dealings in the software",
+    ("bsd", "two clauses"): f"{TEMPLATES['bsd', 'text']} 1 {_CONDITIONS_BSD.replace(' redistributions in', ' 2 redistributions in')} {_WARRANTY_BSD}",
+    ("bsd", "three clauses"): f"{TEMPLATES['bsd', 'text']} 1 {_CONDITIONS_BSD.replace(' redistributions in', ' 2 redistributions in')} 3 neither the name of the copyright holder nor the names of its contributors may be used to endorse or promote products derived from this software without specific prior written permission {_WARRANTY_BSD}",
+    ("isc", "whole"): TEMPLATES["isc", "text"] + " provided that the above copyright notice and this permission notice appear in all copies the software is provided as is and the author disclaims all warranties with regard to this software including all implied warranties of merchantability and fitness in no event shall the author be liable for any special direct indirect or consequential damages or any damages whatsoever resulting from loss of use data or profits whether in an action of contract negligence or other tortious action arising out of or in connection with the use or performance of this software",
+    ("apache", "whole notice"): TEMPLATES["apache", "text"] + " http www apache org licenses license 2 0 unless required by applicable law or agreed to in writing software distributed under the license is distributed on an as is basis without warranties or conditions of any kind either express or implied see the license for the specific language governing permissions and limitations under the license",
+    ("gpl", "whole notice"): TEMPLATES["gpl", "text"] + " this program is distributed in the hope that it will be useful but without any warranty without even the implied warranty of merchantability or fitness for a particular purpose see the gnu general public license for more details you should have received a copy of the gnu general public license along with this program if not see https www gnu org licenses",
+    ("unlicense", "whole"): TEMPLATES["unlicense", "text"] + " anyone is free to copy modify publish use compile sell or distribute this software either in source code form or as a compiled binary for any purpose commercial or non commercial and by any means in jurisdictions that recognize copyright laws the author or authors of this software dedicate any and all copyright interest in the software to the public domain we make this dedication for the benefit of the public at large and to the detriment of our heirs and successors we intend this dedication to be an overt act of relinquishment in perpetuity of all present and future rights to this software under copyright law",
+    ("zlib", "whole"): "this software is provided as is without any express or implied warranty in no event will the authors be held liable for any damages arising from the use of this software permission is granted to anyone to use this software for any purpose including commercial applications and to alter it and redistribute it freely subject to the following restrictions the origin of this software must not be misrepresented you must not claim that you wrote the original software if you use this software in a product an acknowledgment in the product documentation would be appreciated but is not required altered source versions must be plainly marked as such and must not be misrepresented as being the original software this notice may not be removed or altered from any source distribution",
+}
 MAX_TEMPLATE_WORDS = 1_000_000
 
 
