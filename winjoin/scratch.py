@@ -20,8 +20,18 @@ def scratch_dir(spark) -> str:
     return root.rstrip("/")
 
 
+#: Run-time setting under which a query's shuffle files are removed when it ends.
+CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
 def write_out(df: DataFrame, name: str) -> DataFrame:
+    """df as a written table: lineage ends there, and the shuffle files that made it go at once."""
     spark = df.sparkSession
     path = f"{scratch_dir(spark)}/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    before = spark.conf.get(CLEANUP, "false")
+    spark.conf.set(CLEANUP, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        spark.conf.set(CLEANUP, before)
     return spark.read.schema(df.schema).parquet(path)
