@@ -10,6 +10,8 @@ from pyspark.sql import functions as F
 
 #: Rows up to which a narrow key table (some tens of bytes a row) may be broadcast.
 BROADCAST_ROWS = 1_000_000
+#: Run-time setting under which a query's shuffle files are removed when it ends.
+CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 
 
 def scratch_root(spark: SparkSession) -> str:
@@ -29,10 +31,16 @@ def scratch_root(spark: SparkSession) -> str:
 def materialise(df: DataFrame, name: str = "table") -> DataFrame:
     """Write df as Parquet in the shared folder and read it again: lineage ends there and lost executors cost nothing.
 
+    The write's own shuffle files go as soon as it is done, as nothing will read them again.
     The caller may still hold lazy frames over the files, so they stay until the folder is cleared."""
     spark = df.sparkSession
     path = f"{scratch_root(spark)}/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    before = spark.conf.get(CLEANUP, "false")
+    spark.conf.set(CLEANUP, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        spark.conf.set(CLEANUP, before)
     return spark.read.schema(df.schema).parquet(path)
 
 
