@@ -439,3 +439,11 @@ def test_signatures_estimate_similarity():
     small = superminhash.superminhash(np.zeros(1, np.int64), np.array([5], np.uint64), 2)
     assert np.isfinite(small[0]).all() and np.isinf(small[1]).all()
     assert sorted(np.floor(small[0])) == list(range(128))  # one element meets every register once
+
+
+def test_banding_keeps_the_escape_small():
+    for percent in (30, 50, 80, 85, 95):
+        rows, bands = superminhash.banding(percent)
+        assert rows * bands <= superminhash.REGISTERS
+        assert rows == 1 or (1 - (percent / 100) ** rows) ** bands <= superminhash.ESCAPE
+    assert superminhash.banding(85) == (5, 25) and superminhash.banding(80) == (4, 32)

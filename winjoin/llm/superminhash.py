@@ -13,8 +13,9 @@ gives n pairs. (4) Pairs whose signatures can't belong to linked sets go; the ot
 the full sets. (5) Confirmed links give components. Members of buckets that hold several components
 afterwards are paired across components by an exact rare-item prefix join and confirmed the same way,
 so no link between different sets in one bucket is lost; a group of near copies is one component by then.
-With `rows` registers a band and `bands` bands, a pair at similarity s escapes with probability
-(1 - s**rows)**bands: 4e-7 at 0.85 for the defaults.
+With r registers a band and b bands, a pair at similarity s escapes with probability (1 - s**r)**b. `banding`
+takes the longest bands that keep this under one in a million at the threshold: 25 bands of 5 registers at 0.85
+(4e-7), 32 of 4 at 0.8 (5e-8).
 
 Defined cases: null and empty texts have an empty set, are linked with nothing and stand alone; rows
 repeated under one id share its result; a row with a null id has a null component and is kept; an empty
@@ -32,10 +33,17 @@ from . import runtime
 from . import textvec as tv
 from .components import connected_components
 
-REGISTERS, ROWS, BANDS = 128, 5, 25
+REGISTERS, ESCAPE = 128, 1e-6
 _GOLD = np.uint64(0x9E3779B97F4A7C15)
 
 
+def banding(percent: int, m: int = REGISTERS, escape: float = ESCAPE) -> tuple[int, int]:
+    """Registers a band and number of bands: the longest bands that a pair at the threshold escapes with at most this probability."""
+    fits = [r for r in range(1, m + 1) if (1 - (percent / 100) ** r) ** (m // r) <= escape]
+    rows = max(fits, default=1)
+    return rows, m // rows
+
+
 def shingle_sets(w: tv.Words, k: int) -> tuple[np.ndarray, np.ndarray]:
     """Distinct shingle hashes of each text, sorted by (text, hash): text index, hash."""
     at, h = tv.grams(w, k)
@@ -110,7 +118,7 @@ def _set_digest(doc: np.ndarray, h: np.ndarray, sizes: np.ndarray) -> tuple[np.n
     return out[0], out[1]
 
 
-def features(docs: DataFrame, id_col: str, text_col: str, k: int, rows: int = ROWS, bands: int = BANDS, m: int = REGISTERS) -> DataFrame:
+def features(docs: DataFrame, id_col: str, text_col: str, k: int, rows: int, bands: int, m: int = REGISTERS) -> DataFrame:
     """doc_id, set size, digest, band keys and 16 bits of each register, in one pass."""
 
     def run(batches):
@@ -203,8 +211,9 @@ def _across(rest: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return x.join(y, "item").where((F.col("a") < F.col("b")) & (F.col("la") != F.col("lb")) & sized & can).select("a", "b").distinct()
 
 
-def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = 3, percent: int = 85, rows: int = ROWS, bands: int = BANDS, m: int = REGISTERS) -> DataFrame:
+def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = 3, percent: int = 85, m: int = REGISTERS) -> DataFrame:
     """doc_id, n_shingles, component_id (smallest id reachable over links), kept. percent: least similarity to link."""
+    rows, bands = banding(percent, m)
     runtime.bound_batches(docs.sparkSession)
     feats = runtime.materialise(features(docs, id_col, text_col, k, rows, bands, m), "features")
     classes = feats.where("n > 0 and doc_id is not null").groupBy("n", "d0", "d1").agg(F.min("doc_id").alias("node"))
