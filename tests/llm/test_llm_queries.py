@@ -11,7 +11,7 @@ from conftest import rows
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
-from winjoin.llm import language_id
+from winjoin.llm import language_id, superminhash
 from winjoin.llm import queries as llm
 
 ASCII = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
@@ -39,6 +39,15 @@ def test_equals_sql(spark, con, sf, name):
     assert rows(llm.QUERIES[name](spark, sf).toPandas()) == rows(con.sql(llm.ORACLES[name]).df())
 
 
+@pytest.mark.parametrize("small", [True, False])
+def test_near_duplicates_of_hot_buckets(spark, con, sf, monkeypatch, small):
+    """Band buckets that count as hot give the same links, whether their rows are few enough for a broadcast or not."""
+    monkeypatch.setattr(superminhash, "HOT", 2)
+    if not small:
+        monkeypatch.setattr(superminhash.runtime, "broadcast_if_small", lambda df, rows=0: df)
+    assert rows(llm.op9_superminhash(spark, sf).toPandas()) == rows(con.sql(llm.OP9_SQL).df())
+
+
 def test_repeated_passages(spark, sf, docs):
     got = llm.op1_collinear_chains(spark, sf).toPandas()
     tok = {d: spaced(t) for d, t in docs.items()}

@@ -34,6 +34,8 @@ from . import textvec as tv
 from .components import connected_components
 
 REGISTERS, ESCAPE = 128, 1e-6
+#: Members beyond which a band bucket's rows stay where they are and its own row is broadcast.
+HOT = 1_000
 _GOLD = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -211,6 +213,16 @@ def _across(rest: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return x.join(y, "item").where((F.col("a") < F.col("b")) & (F.col("la") != F.col("lb")) & sized & can).select("a", "b").distinct()
 
 
+def _by_key(rows: DataFrame, buckets: DataFrame, how: str = "inner") -> DataFrame:
+    """rows joined with buckets (key, members, ...) on key; no task gets all rows of a bucket of more than HOT members.
+
+    Such buckets are at most rows / HOT in number, and broadcast behind the size check. Where they are too many, both
+    sides are plain shuffles of written tables, which adaptive execution can split."""
+    few = runtime.broadcast_if_small(buckets.where(F.col("members") > HOT).drop("members"))
+    rest = rows.join(few.select("key"), "key", "left_anti").join(buckets.where(F.col("members") <= HOT).drop("members"), "key", how)
+    return rows.join(few, "key", how).unionByName(rest)
+
+
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = 3, percent: int = 85, m: int = REGISTERS) -> DataFrame:
     """doc_id, n_shingles, component_id (smallest id reachable over links), kept. percent: least similarity to link."""
     rows, bands = banding(percent, m)
@@ -222,8 +234,8 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     reps = runtime.materialise(reps.select(F.col("doc_id").alias("node"), "n", "bands", "sig"), "reps")
 
     keys = reps.select("node", F.explode("bands").alias("key"))
-    pivots = keys.groupBy("key").agg(F.min("node").alias("pivot"), F.count(F.lit(1)).alias("members")).where("members > 1").select("key", "pivot")
-    members = runtime.materialise(keys.join(pivots, "key"), "members")
+    pivots = keys.groupBy("key").agg(F.min("node").alias("pivot"), F.count(F.lit(1)).alias("members")).where("members > 1")
+    members = runtime.materialise(_by_key(keys, runtime.materialise(pivots, "pivots")), "members")
     ids = runtime.materialise(members.select("node").distinct(), "ids")
     sets = runtime.materialise(_sets(docs, ids, id_col, text_col, k).dropDuplicates(["node"]), "sets")
     info = reps.select("node", "n", "sig").join(runtime.broadcast_if_small(ids), "node", "left_semi")
@@ -232,8 +244,9 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     links = _confirmed(star, info, sets, percent, m)
     comps = connected_components(links)
     marked = members.join(comps, "node", "left").select("key", "node", F.coalesce("label", "node").alias("label"))
-    open_keys = marked.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi").select("key")
-    rest = runtime.materialise(marked.join(open_keys, "key", "left_semi").join(info.select("node", "n"), "node"), "rest")
+    open_keys = marked.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.count(F.lit(1)).alias("members")).where("lo <> hi")
+    open_keys = runtime.materialise(open_keys.select("key", "members"), "open")
+    rest = runtime.materialise(_by_key(marked, open_keys, "left_semi").join(info.select("node", "n"), "node"), "rest")
     tried = star.select(F.col("b").alias("a"), F.col("a").alias("b"))
     across = _across(rest, sets, percent).join(tried, ["a", "b"], "left_anti")
     more = _confirmed(across, info, sets, percent, m)
